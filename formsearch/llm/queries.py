@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe_automaton, licenses, sharding, tokens, topk
+from . import bpe_automaton, licenses, neardup, sharding, tokens, topk, toxicity
 from .runtime import table
 
 
@@ -29,6 +29,14 @@ def op4_license_digest(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licenses.scan(table(spark, sf_dir, "documents"), licenses.known_licenses(spark))
 
 
+def op5_pu_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"), threshold=0.3)
+
+
+def op6_minhash_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neardup.near_duplicates(table(spark, sf_dir, "documents"), k=3, percent=85)
+
+
 def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokens.token_counts(table(spark, sf_dir, "documents"), tokenizer_path("byte_bpe_50k.json"))
 
@@ -41,6 +49,8 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_exact_topk": op1_exact_topk,
     "op3_jump_sharding": op3_jump_sharding,
     "op4_license_digest": op4_license_digest,
+    "op5_pu_toxicity": op5_pu_toxicity,
+    "op6_minhash_neardup": op6_minhash_neardup,
     "op8_token_counts": op8_token_counts,
     "op9_bpe_automaton": op9_bpe_automaton,
 }
@@ -77,4 +87,25 @@ SELECT h.doc_id, h.canon_sha256, k.license_id FROM h LEFT JOIN k ON h.canon_sha2
 """
 
 
-ORACLE_SQL: dict[str, str] = {"op1_exact_topk": _OP1, "op4_license_digest": _op4()}
+_OP6 = r"""
+WITH w AS (
+  SELECT doc_id, regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS ws
+  FROM documents),
+s AS (
+  SELECT DISTINCT doc_id, unnest(CASE WHEN len(ws) < 3 THEN [array_to_string(ws, ' ')]
+      ELSE list_transform(range(1, len(ws) - 1), lambda i: ws[i] || ' ' || ws[i + 1] || ' ' || ws[i + 2]) END) AS g
+  FROM w WHERE len(ws) > 0),
+n AS (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
+p AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS shared FROM s a JOIN s b ON a.g = b.g AND a.doc_id < b.doc_id GROUP BY 1, 2),
+l AS (SELECT a, b FROM p JOIN n x ON x.doc_id = p.a JOIN n y ON y.doc_id = p.b WHERE 100 * shared >= 85 * (x.n + y.n - shared)),
+e AS (SELECT a, b FROM l UNION SELECT b, a FROM l),
+r AS (
+  WITH RECURSIVE t(doc_id, seen) AS (
+    SELECT doc_id, doc_id FROM documents
+    UNION SELECT t.doc_id, e.b FROM t JOIN e ON e.a = t.seen)
+  SELECT doc_id, min(seen) AS component_id FROM t GROUP BY doc_id)
+SELECT d.doc_id, coalesce(n.n, 0) AS n_shingles, r.component_id, d.doc_id = r.component_id AS kept
+FROM documents d LEFT JOIN n ON n.doc_id = d.doc_id JOIN r ON r.doc_id = d.doc_id
+"""
+
+ORACLE_SQL: dict[str, str] = {"op6_minhash_neardup": _OP6, "op1_exact_topk": _OP1, "op4_license_digest": _op4()}
