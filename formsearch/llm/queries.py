@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe_automaton, licenses, neardup, sharding, tokens, topk, toxicity
+from . import bpe_automaton, licenses, neardup, sharding, substring, tokens, topk, toxicity
 from .runtime import table
 
 
@@ -37,6 +37,10 @@ def op6_minhash_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return neardup.near_duplicates(table(spark, sf_dir, "documents"), k=3, percent=85)
 
 
+def op7_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substring.substring_dedup(table(spark, sf_dir, "documents"), width=35)
+
+
 def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokens.token_counts(table(spark, sf_dir, "documents"), tokenizer_path("byte_bpe_50k.json"))
 
@@ -51,6 +55,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_license_digest": op4_license_digest,
     "op5_pu_toxicity": op5_pu_toxicity,
     "op6_minhash_neardup": op6_minhash_neardup,
+    "op7_substring_dedup": op7_substring_dedup,
     "op8_token_counts": op8_token_counts,
     "op9_bpe_automaton": op9_bpe_automaton,
 }
@@ -108,4 +113,17 @@ SELECT d.doc_id, coalesce(n.n, 0) AS n_shingles, r.component_id, d.doc_id = r.co
 FROM documents d LEFT JOIN n ON n.doc_id = d.doc_id JOIN r ON r.doc_id = d.doc_id
 """
 
-ORACLE_SQL: dict[str, str] = {"op6_minhash_neardup": _OP6, "op1_exact_topk": _OP1, "op4_license_digest": _op4()}
+_OP7 = r"""
+WITH w AS (SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS ws FROM documents),
+s AS (SELECT doc_id, unnest(range(1, len(ws) - 33)) AS i, ws FROM w WHERE len(ws) >= 35),
+h AS (SELECT doc_id, i, md5(array_to_string(ws[i:i + 34], ' ')) AS g FROM s),
+g AS (SELECT g FROM h GROUP BY g HAVING count(*) > 1),
+r AS (SELECT doc_id, list(i) AS starts FROM h JOIN g USING (g) GROUP BY doc_id),
+c AS (SELECT r.doc_id, list_distinct(flatten(list_transform(starts, lambda i: range(i, i + 35)))) AS gone FROM r),
+t AS (SELECT w.doc_id, len(ws) AS n_words, coalesce(len(gone), 0) AS n_removed,
+        CASE WHEN gone IS NULL THEN ws ELSE list_transform(list_filter(list_zip(ws, range(1, len(ws) + 1)), lambda x: NOT list_contains(gone, x[2])), lambda x: x[1]) END AS kept
+      FROM w LEFT JOIN c ON c.doc_id = w.doc_id)
+SELECT doc_id, n_words, n_removed, sha256(array_to_string(kept, ' ')) AS kept_sha256 FROM t
+"""
+
+ORACLE_SQL: dict[str, str] = {"op7_substring_dedup": _OP7, "op6_minhash_neardup": _OP6, "op1_exact_topk": _OP1, "op4_license_digest": _op4()}
