@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe_automaton, licenses, neardup, sharding, substring, tokens, topk, toxicity
+from . import bpe_automaton, contain, licenses, neardup, sharding, substring, tokens, topk, toxicity, wavelet
 from .runtime import table
 
 
@@ -21,6 +21,10 @@ def op1_exact_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     return topk.top_k(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 50 == 0)
 
 
+def op2_containment(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return contain.contaminated(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op3_jump_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.assign_shards(table(spark, sf_dir, "documents"), 40)
 
@@ -49,8 +53,13 @@ def op9_bpe_automaton(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe_automaton.encode_digests(table(spark, sf_dir, "documents"), tokenizer_path("byte_bpe_50k.json"))
 
 
+def op10_wavelet_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return wavelet.read_documents(wavelet.write_shards(table(spark, sf_dir, "documents"), tokenizer_path("word_bpe_49k.json"), end_id=1))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_exact_topk": op1_exact_topk,
+    "op2_containment": op2_containment,
     "op3_jump_sharding": op3_jump_sharding,
     "op4_license_digest": op4_license_digest,
     "op5_pu_toxicity": op5_pu_toxicity,
@@ -58,6 +67,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op7_substring_dedup": op7_substring_dedup,
     "op8_token_counts": op8_token_counts,
     "op9_bpe_automaton": op9_bpe_automaton,
+    "op10_wavelet_shards": op10_wavelet_shards,
 }
 
 _OP1 = """
@@ -126,4 +136,15 @@ t AS (SELECT w.doc_id, len(ws) AS n_words, coalesce(len(gone), 0) AS n_removed,
 SELECT doc_id, n_words, n_removed, sha256(array_to_string(kept, ' ')) AS kept_sha256 FROM t
 """
 
-ORACLE_SQL: dict[str, str] = {"op7_substring_dedup": _OP7, "op6_minhash_neardup": _OP6, "op1_exact_topk": _OP1, "op4_license_digest": _op4()}
+_OP2 = r"""
+WITH d AS (SELECT doc_id AS id, regexp_extract_all(lower(text), '[^\x00-\x2f\x3a-\x40\x5b-\x60\x7b-\x7f]+') AS ws FROM documents),
+b AS (SELECT item_id AS id, regexp_extract_all(lower(text), '[^\x00-\x2f\x3a-\x40\x5b-\x60\x7b-\x7f]+') AS ws FROM benchmark),
+ds AS (SELECT DISTINCT id, unnest(list_transform(range(1, len(ws) - 3), lambda i: array_to_string(ws[i:i + 4], ' '))) AS g FROM d WHERE len(ws) >= 5),
+bs AS (SELECT DISTINCT id, unnest(list_transform(range(1, len(ws) - 3), lambda i: array_to_string(ws[i:i + 4], ' '))) AS g FROM b WHERE len(ws) >= 5),
+n AS (SELECT id, count(*) AS n FROM bs GROUP BY id)
+SELECT ds.id AS doc_id, bs.id AS item_id, CAST(count(*) AS INTEGER) AS shared, CAST(any_value(n.n) AS INTEGER) AS item_shingles
+FROM ds JOIN bs ON ds.g = bs.g JOIN n ON n.id = bs.id
+GROUP BY ds.id, bs.id HAVING 100 * count(*) >= 80 * any_value(n.n)
+"""
+
+ORACLE_SQL: dict[str, str] = {"op2_containment": _OP2, "op7_substring_dedup": _OP7, "op6_minhash_neardup": _OP6, "op1_exact_topk": _OP1, "op4_license_digest": _op4()}
