@@ -103,9 +103,10 @@ class FingerprintIndex:
             batch = batch.join(older.select("fp", F.lit(True).alias("known")), "fp", "left").select("fp", (F.col("again") | F.coalesce("known", F.lit(False))).alias("again"))
         run = self.stage.put(batch.sortWithinPartitions("fp"), "run")
         self.runs.append(run)
+        hits = self.stage.put(run.where("again").select("fp"), "hits")  # outlives the run
         if len(self.runs) > self.fan:
             self.compact()
-        return run.where("again").select("fp")
+        return hits
 
     def compact(self) -> None:
         """Merge all runs into one sorted run."""
