@@ -142,6 +142,16 @@ def contaminated(docs: DataFrame, items: DataFrame, *, k: int = 5, percent: int
     return out if out is not None else spark.createDataFrame([], schema)
 
 
+def _clean_udf(sent, percent: int, load: float, sure: int):
+    @F.pandas_udf("boolean")
+    def clean(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        block = _Items(sent.value, percent, load, sure)
+        for texts in batches:
+            yield pd.Series([not block.contained(t) for t in texts], dtype=bool)
+
+    return clean
+
+
 def decontaminated(docs: DataFrame, items: DataFrame, *, k: int = 5, percent: int = 80, load: float = 2.0, sure: int = 24, block_shingles: int = 500_000) -> DataFrame:
     """The rows of docs that contain no item, judged row by row where they lie."""
     out = docs
@@ -149,11 +159,5 @@ def decontaminated(docs: DataFrame, items: DataFrame, *, k: int = 5, percent: in
     for rows in _blocks(sources, k, block_shingles):
         sent = docs.sparkSession.sparkContext.broadcast(rows)  # at most block_shingles hashes, or one longer item
 
-        @F.pandas_udf("boolean")
-        def clean(batches: Iterator[pd.Series], sent=sent) -> Iterator[pd.Series]:
-            block = _Items(sent.value, percent, load, sure)
-            for texts in batches:
-                yield pd.Series([not block.contained(t) for t in texts], dtype=bool)
-
-        out = out.where(clean(F.col("`text`").cast("string")))
+        out = out.where(_clean_udf(sent, percent, load, sure)(F.col("`text`").cast("string")))
     return out
