@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from ..functions.text import bits
 from ..ir import Form
 from ..sources.tables import Tables
-from .invert import BindingTable, invert_form, pcol
+from .invert import BindingTable, binding_table, branches, pcol
 
 
 def form_size(tables_of_form: list[BindingTable], *, fraction: float | None = None) -> float:
@@ -25,11 +25,21 @@ def form_size(tables_of_form: list[BindingTable], *, fraction: float | None = No
     return total
 
 
+def sized(form: Form, tables: Tables) -> list[BindingTable]:
+    """What the size statistic counts: each query as a whole, or its branches where they use different parameters."""
+    out = []
+    for q in form.queries:
+        parts = branches(q)
+        same = len({frozenset(b.params()) for b in parts}) == 1
+        out += [binding_table(n, tables, form.domains) for n in ([q] if same else parts)]
+    return out
+
+
 def size_stats(forms: list[Form], tables: Tables, *, fraction: float | None = None) -> DataFrame:
     """form_id, avg_rows; computed once and refreshed at times."""
     out = None
     for f in forms:
-        for bt in invert_form(f, tables):
+        for bt in sized(f, tables):
             df = bt.df
             if fraction is not None and bt.params:
                 df = df.where(F.pmod(F.xxhash64(*bt.pcols()), F.lit(1_000_000)) < int(fraction * 1_000_000))

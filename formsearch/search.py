@@ -13,7 +13,7 @@ from .ir import Form, bind_session
 from .plans.invert import BindingTable, invert_form, pcol
 from .plans.merge import keyword_major, query_major
 from .plans.postings import TermDirectory, prune_forms
-from .plans.rank import form_size, rank_forms
+from .plans.rank import form_size, rank_forms, sized
 from .plans.wildcard import flat, reduced
 from .safety import classify
 from .sources.tables import Tables
@@ -75,7 +75,7 @@ class Catalog:
 
     def size(self, form_id: str) -> float:
         if form_id not in self._sizes:
-            self._sizes[form_id] = form_size(self.inverted(form_id))
+            self._sizes[form_id] = form_size(sized(self.forms[form_id], self.tables))
         return self._sizes[form_id]
 
     def form_answers(self, form_id: str, words: list[str], *, strategy: str = "query_major", mode: str = "token", reduce: bool = True, join: str = "shape") -> DataFrame:

@@ -114,3 +114,257 @@ for _id, _words in FULL.items():
 _add("keyword_major_union_branches", _strategy(FORMS["F18"], ["building", "anvil"], "keyword_major_union"), O.bindings(FORMS["F18"], ["building", "anvil"]))
 _add("keyword_major_staged", _strategy(FORMS["F17"], ["building", "red"], "keyword_major_staged"), O.bindings(FORMS["F17"], ["building", "red"]))
 _add("three_query_counterexample", _strategy(FORMS["F18"], ["building", "anvil", "red"], "shape"), O.bindings(FORMS["F18"], ["building", "anvil", "red"]))
+
+# -- wildcards ------------------------------------------------------------------------------------
+def _pairs(t: Tables):
+    order = ["a", "b"]
+    base = t["nation"].select((F.col("n_nationkey") % 4).cast("string").alias("p__a"), (F.col("n_nationkey") % 5).cast("string").alias("p__b"))
+    left = {0: base, 2: base.select("p__a", F.lit(None).cast("string").alias("p__b")).where("p__a < '2'")}
+    right = {1: base.select(F.lit(None).cast("string").alias("p__a"), "p__b").where("p__b > '2'"), 0: base.where("p__a = p__b")}
+    return left, right, order
+
+
+_LEFT = "(SELECT CAST(n_nationkey % 4 AS VARCHAR) AS a, CAST(n_nationkey % 5 AS VARCHAR) AS b, 0 AS m FROM nation UNION SELECT CAST(n_nationkey % 4 AS VARCHAR), NULL, 2 FROM nation WHERE n_nationkey % 4 < 2)"
+_RIGHT = "(SELECT NULL AS a, CAST(n_nationkey % 5 AS VARCHAR) AS b, 1 AS m FROM nation WHERE n_nationkey % 5 > 2 UNION SELECT CAST(n_nationkey % 4 AS VARCHAR), CAST(n_nationkey % 5 AS VARCHAR), 0 FROM nation WHERE n_nationkey % 4 = n_nationkey % 5)"
+_MEET = f"SELECT DISTINCT coalesce(l.a, r.a) AS p__a, coalesce(l.b, r.b) AS p__b, CAST(l.m & r.m AS BIGINT) AS wild_mask FROM {_LEFT} l JOIN {_RIGHT} r ON (l.a IS NULL OR r.a IS NULL OR l.a = r.a) AND (l.b IS NULL OR r.b IS NULL OR l.b = r.b)"
+
+
+def _meet(t: Tables) -> DataFrame:
+    left, right, order = _pairs(t)
+    return wildcard.flat(wildcard.meet(left, right, order)).distinct()
+
+
+def _reduce(t: Tables) -> DataFrame:
+    left, _, order = _pairs(t)
+    return wildcard.flat(wildcard.reduced(left, order)).distinct()
+
+
+def _expand(t: Tables) -> DataFrame:
+    left, _, order = _pairs(t)
+    dom = t["nation"].select((F.col("n_nationkey") % 5).cast("string").alias("v"))
+    return wildcard.expanded(wildcard.flat(left), order, {"a": dom, "b": dom})
+
+
+_add("wildcard_meet", _meet, _MEET)
+_add("wildcard_reduce", _reduce, f"SELECT DISTINCT a AS p__a, b AS p__b, CAST(m AS BIGINT) AS wild_mask FROM {_LEFT} x WHERE m = 2 OR NOT EXISTS (SELECT 1 FROM {_LEFT} y WHERE y.m = 2 AND y.a = x.a)")
+_add("wildcard_expand", _expand, f"SELECT DISTINCT x.a AS p__a, coalesce(x.b, CAST(n_nationkey % 5 AS VARCHAR)) AS p__b FROM {_LEFT} x, nation")
+_add("union_single_kw_wildcards", lambda t: wildcard.flat(merge.keyword_bindings(invert_form(FORMS["F17"], t), "building", FORMS["F17"].params())), "SELECT DISTINCT CAST(NULL AS VARCHAR) AS p__brand, n_name AS p__nation, CAST(1 AS BIGINT) AS wild_mask FROM customer JOIN nation ON c_nationkey = n_nationkey WHERE c_mktsegment = 'BUILDING'")
+
+# -- index, pruning, ranking ----------------------------------------------------------------------
+from ..plans import docs as D  # noqa: E402
+from ..plans import maintain as M  # noqa: E402
+from ..plans import postings as P  # noqa: E402
+from ..plans import rank as R  # noqa: E402
+from ..safety import classify  # noqa: E402
+from ..search import Catalog, search_descriptions, split_static  # noqa: E402
+from ..sources.tables import SCHEMAS  # noqa: E402
+
+INDEXED = ["region", "nation", "customer", "supplier", "part"]
+_CELLS = " UNION ALL ".join(f"SELECT '{t}' AS relation, '{c}' AS \"column\", {O.sql_text([c])} AS txt FROM {t}" for t in INDEXED for c in SCHEMAS[t][0])
+_TERMS = f"SELECT relation, \"column\", unnest(list_distinct(regexp_split_to_array(txt, '[^\\p{{L}}\\p{{N}}]+'))) AS term FROM ({_CELLS}) c"
+_add("term_directory", lambda t: P.term_directory(t, INDEXED), f"SELECT term, relation, \"column\", count(*) AS row_freq FROM ({_TERMS}) x WHERE term <> '' GROUP BY ALL")
+_add("postings_lookup", lambda t: P.postings(t, INDEXED).where(F.col("term").isin("red", "building")).groupBy("relation", "term").agg(F.count_distinct("row_key").alias("n")), "SELECT 'customer' AS relation, 'building' AS term, count(*) AS n FROM customer WHERE c_mktsegment = 'BUILDING' HAVING count(*) > 0 UNION ALL SELECT 'part', 'red', count(*) FROM part WHERE p_name LIKE '%red%' HAVING count(*) > 0")
+
+
+def _directory(t: Tables) -> P.TermDirectory:
+    return P.TermDirectory(P.term_directory(t, [*INDEXED, "orders"]))
+
+
+def _prune_forms(t: Tables) -> DataFrame:
+    words = ["red", "building"]
+    located = _directory(t).locate(words)
+    kept = P.prune_forms([f for f in FORMS.values() if all(P.prunable(q) for q in f.queries)], located, words)
+    return t.spark.createDataFrame([(f.form_id,) for f in kept], "form_id string")
+
+
+_NEED = [f for f in FORMS.values() if all(P.prunable(q) for q in f.queries)]
+_FORM_RELATIONS = ", ".join(f"('{f.form_id}', '{r}')" for f in _NEED for r in sorted(set().union(*[P.relations_of(q) for q in f.queries])))
+_PRUNE_SQL = f"""WITH fr AS (SELECT * FROM (VALUES {_FORM_RELATIONS}) v(form_id, relation)),
+h AS (SELECT DISTINCT relation, term FROM ({_TERMS}) x WHERE term IN ('red', 'building'))
+SELECT form_id FROM fr JOIN h USING (relation) GROUP BY form_id HAVING count(DISTINCT term) = 2"""
+_add("prune_forms", _prune_forms, _PRUNE_SQL)
+
+
+def _prune_catalog(t: Tables) -> DataFrame:
+    pairs = [(f.form_id, r) for f in _NEED for r in sorted(set().union(*[P.relations_of(q) for q in f.queries]))]
+    return P.prune_catalog(t.spark.createDataFrame(pairs, "form_id string, relation string"), P.term_directory(t, INDEXED), ["red", "building"])
+
+
+_add("prune_catalog", _prune_catalog, _PRUNE_SQL)
+
+
+def _prune_branches(t: Tables) -> DataFrame:
+    gone = P.prune_branches(FORMS["F18"], _directory(t).locate(["building", "red"]), ["building", "red"])
+    return t.spark.createDataFrame([(int(i), w) for i, w in gone], "query_no long, word string")
+
+
+_add("prune_branches", _prune_branches, "SELECT * FROM (VALUES (CAST(0 AS BIGINT), 'red'), (CAST(1 AS BIGINT), 'building')) v(query_no, word)")
+_add("kw_indexed_substring", lambda t: _text(keyword.hits_indexed(invert_form(FORMS["F02"], t)[0], ["build", "customer"], P.term_directory(t, INDEXED), mode="substring"), ["nation", "segment"]), O.bindings(FORMS["F02"], ["build", "customer"], "substring"))
+
+_SIZED = ["F01", "F02", "F03", "F07", "F10", "F16", "F19"]
+
+
+def _size_sql(form: Form) -> str:
+    parts = []
+    for q in form.queries:
+        own = ", ".join(f"p__{p}" for p in q.params())
+        parts.append(f"(SELECT avg(n) FROM (SELECT count(*) AS n FROM ({O.inversion(q, form.domains)}) r GROUP BY {own}) g)")
+    return f"SELECT '{form.form_id}' AS form_id, round({' + '.join(parts)}, 6) AS avg_rows"
+
+
+_add("form_size_stats", lambda t: R.size_stats([FORMS[f] for f in _SIZED], t).withColumn("avg_rows", F.round("avg_rows", 6)), " UNION ALL ".join(_size_sql(FORMS[f]) for f in _SIZED))
+_add("form_size_sample", lambda t: R.size_stats([FORMS[f] for f in _SIZED], t, fraction=0.2))
+
+
+def _rank(how: str) -> Callable[[Tables], DataFrame]:
+    def run(t: Tables) -> DataFrame:
+        sizes = {f: R.form_size(invert_form(FORMS[f], t)) for f in ("F01", "F03", "F10")}
+        counts = {f: keyword.hits_all(invert_form(FORMS[f], t)[0], ["1"], mode="substring").limit(500).count() for f in sizes}
+        order = R.rank_forms(sizes, counts, how=how)
+        return t.spark.createDataFrame([(f, i) for i, f in enumerate(order, 1)], "form_id string, place long")
+
+    return run
+
+
+def _rank_sql(how: str) -> str:
+    one = [f"SELECT form_id, avg_rows{' * least(500, (SELECT count(*) FROM (' + O.bindings(FORMS[f], ['1'], 'substring') + ') b))' if how == 'avgmult' else ''} AS score FROM ({_size_sql(FORMS[f])}) s" for f in ("F01", "F03", "F10")]
+    return f"SELECT form_id, row_number() OVER (ORDER BY score, form_id) AS place FROM ({' UNION ALL '.join(one)}) x"
+
+
+_add("rank_avg", _rank("avg"), _rank_sql("avg"))
+_add("rank_avgmult", _rank("avgmult"), _rank_sql("avgmult"))
+
+
+def _prefix(t: Tables) -> DataFrame:
+    sizes, found = {}, {}
+    for f in ("F19", "F03"):
+        bts = invert_form(FORMS[f], t)
+        sizes[f] = R.prefix_sizes(bts)
+        found[f] = [merge_count(bts[: i + 1], FORMS[f], ["42"]) for i in range(len(bts))]
+    return t.spark.createDataFrame([(f, i) for i, f in enumerate(R.prefix_rank(found, sizes), 1)], "form_id string, place long")
+
+
+def merge_count(bts: list[BindingTable], form: Form, words: list[str]) -> int:
+    return wildcard.flat(merge.query_major(bts, words, form.params())).count()
+
+
+_add("rank_prefix", _prefix, "SELECT * FROM (VALUES ('F19', CAST(1 AS BIGINT)), ('F03', CAST(2 AS BIGINT))) v(form_id, place)")
+
+
+def _tfidf(t: Tables) -> DataFrame:
+    weights = R.idf(P.term_directory(t, INDEXED), ["furniture", "high"])
+    return R.tfidf(invert_form(FORMS["F19"], t), ["furniture", "high"], weights).select(F.col("p__cust").cast("string").alias("p__cust"), F.round("score", 6).alias("score"))
+
+
+_add("rank_tfidf", _tfidf, f"""WITH n AS (SELECT count(*) AS n FROM ({_TERMS}) x WHERE term <> ''),
+df AS (SELECT w, (SELECT count(*) FROM ({_TERMS}) x WHERE term = w) AS df FROM (VALUES ('furniture'), ('high')) v(w)),
+i AS (SELECT w, ln((n + 1.0) / (df + 1.0)) AS idf FROM df, n),
+q1 AS (SELECT c_custkey AS k FROM customer WHERE c_mktsegment = 'FURNITURE'),
+q2 AS (SELECT DISTINCT o_custkey AS k FROM orders WHERE o_orderpriority LIKE '%HIGH%')
+SELECT CAST(q1.k AS VARCHAR) AS p__cust, round((SELECT idf FROM i WHERE w = 'furniture') + (SELECT idf FROM i WHERE w = 'high') / 2, 6) AS score FROM q1 JOIN q2 ON q1.k = q2.k""")
+_add("rank_fuzzy_score", lambda t: R.fuzzy_score(keyword.hits_all(invert_form(FORMS["F04"], t)[0], ["red", "anvil"], min_match=1), ["red", "anvil"], {"red": 1.0, "anvil": 3.0}).select(F.col("p__order").alias("p__order"), "score"),
+     "SELECT l_orderkey AS p__order, (max(CASE WHEN p_name LIKE '%red%' THEN 1.0 ELSE 0 END) + max(CASE WHEN p_name LIKE '%anvil%' THEN 3.0 ELSE 0 END)) / 4.0 AS score FROM lineitem JOIN part ON l_partkey = p_partkey JOIN supplier ON l_suppkey = s_suppkey GROUP BY l_orderkey HAVING bool_or(p_name LIKE '%red%') OR bool_or(p_name LIKE '%anvil%')")
+_add("rank_bindings_pref", lambda t: R.rank_bindings(keyword.hits_all(invert_form(FORMS["F06"], t)[0], ["anvil"]).withColumn("form_id", F.lit("F06")), {"p__year": "1998"}, ["p__nation", "p__year"]).select("p__nation", F.col("p__year").cast("string").alias("p__year"), F.col("rank").cast("long").alias("rank")),
+     f"SELECT p__nation, p__year, row_number() OVER (ORDER BY CASE WHEN p__year = '1998' THEN 0 ELSE 1 END, p__nation, CAST(p__year AS INTEGER)) AS rank FROM ({O.bindings(FORMS['F06'], ['anvil'])}) b")
+_add("answer_links", lambda t: R.links(_text(keyword.hits_all(invert_form(FORMS["F02"], t)[0], ["building"]), ["nation", "segment"]).withColumn("form_id", F.lit("F02")), ["nation", "segment"]).select("link"), f"SELECT '/form/F02?nation=' || p__nation || '&segment=' || p__segment AS link FROM ({O.bindings(FORMS['F02'], ['building'])}) b")
+
+
+def _authorize(t: Tables) -> DataFrame:
+    policy = t.spark.createDataFrame([("ann", "F02", "nation", "NATION_1"), ("ann", "F02", "nation", "NATION_2"), ("bob", "F02", None, None)], "user_id string, form_id string, param string, allowed string")
+    answers = _text(keyword.hits_all(invert_form(FORMS["F02"], t)[0], ["building"]), ["nation", "segment"]).withColumn("form_id", F.lit("F02"))
+    return R.authorize(answers, policy, "ann").select("p__nation", "p__segment")
+
+
+_add("authorize_answers", _authorize, f"SELECT * FROM ({O.bindings(FORMS['F02'], ['building'])}) b WHERE p__nation IN ('NATION_1', 'NATION_2')")
+
+
+def _session(t: Tables) -> DataFrame:
+    cat = Catalog(t, [FORMS["F31"]])
+    return cat.search(["purchase"], session={"user": "8"}).select(F.col("params")["etype"].alias("etype"))
+
+
+_add("session_bound_search", _session, "SELECT DISTINCT event_type AS etype FROM events WHERE user_id = 8 AND event_type = 'purchase'")
+
+
+def _safety(t: Tables) -> DataFrame:
+    rows = [(f.form_id, v.param, v.safe, v.reason) for f in [*FORMS.values(), *W.unsafe_forms().values()] for v in classify(f)]
+    return t.spark.createDataFrame(rows, "form_id string, param string, safe boolean, reason string")
+
+
+_add("safety_report", _safety)
+_add("kw_static_removed", lambda t: t.spark.createDataFrame([(w,) for w in split_static(FORMS["F30"], ["returned", "red", "report"])], "word string"), "SELECT 'red' AS word")
+_add("kw_all_static", lambda t: Catalog(t, [FORMS["F30"]]).form_answers("F30", ["returned", "goods"]).select("wild_mask"), "SELECT CAST(1 AS BIGINT) AS wild_mask")
+_add("kw_static_search", lambda t: Catalog(t, [FORMS["F30"]]).form_answers("F30", ["returned", "red", "anvil"]).select("p__flag"), O.bindings(FORMS["F30"], ["red", "anvil"]))
+_add("kw_parameterless", lambda t: Catalog(t, [FORMS["F29"]]).search(["asia"]).select("form_id"), "SELECT 'F29' AS form_id FROM region WHERE r_name = 'ASIA'")
+
+# -- the rivals -----------------------------------------------------------------------------------
+_DOC_FORM, _DOC_WORDS = FORMS["F19"], ["furniture", "high"]
+_DOC_SQL = "SELECT 'F19' AS form_id, '{\"cust\":\"' || p__cust || '\"}' AS binding FROM (" + O.bindings(_DOC_FORM, _DOC_WORDS) + ") b"
+_add("materialized_docs_search", lambda t: D.search_docs(D.build_docs("F19", invert_form(_DOC_FORM, t), ["cust"]), _DOC_WORDS), _DOC_SQL)
+_add("docs_index_search", lambda t: D.search_postings(D.postings_of(D.build_docs("F19", invert_form(_DOC_FORM, t), ["cust"])), _DOC_WORDS), _DOC_SQL)
+_add("virtual_docs_search", lambda t: D.search_postings(D.virtual_postings("F19", invert_form(_DOC_FORM, t), ["cust"]), _DOC_WORDS), _DOC_SQL)
+_add("description_search", lambda t: search_descriptions(t.spark.createDataFrame([(f.form_id, f.title, f.static_text) for f in FORMS.values()], "form_id string, title string, static_text string"), ["returned", "goods"]), "SELECT * FROM (VALUES ('F30'), ('F45')) v(form_id)")
+
+
+def _changed(form_id: str) -> Callable[[Tables], DataFrame]:
+    """Nine lines of one customer come, nine others go; the view is brought up to date."""
+
+    def run(t: Tables) -> DataFrame:
+        form = FORMS[form_id]
+        node = form.queries[0]
+        base = t["lineitem"].where("l_orderkey % 7 <> 3")
+        held = Tables(t.spark, t.sf_dir, t._known | {"lineitem": base})
+        view = M.counted(binding_table(node, held, form.domains))
+        more, less = t["lineitem"].where("l_orderkey % 7 = 3"), base.where("l_orderkey % 11 = 5").dropDuplicates()
+        after, _ = M.apply_delta(node, view, "lineitem", held, inserted=more, deleted=less, domains=form.domains)
+        return after
+
+    return run
+
+
+def _changed_sql(form_id: str) -> str:
+    form = FORMS[form_id]
+    inner = O.inversion(form.queries[0], form.domains).replace("FROM lineitem", "FROM changed")
+    return f"""WITH changed AS (SELECT * FROM lineitem WHERE l_orderkey % 7 <> 3 EXCEPT ALL SELECT DISTINCT * FROM lineitem WHERE l_orderkey % 7 <> 3 AND l_orderkey % 11 = 5
+UNION ALL SELECT * FROM lineitem WHERE l_orderkey % 7 = 3) SELECT *, count(*) AS n FROM ({inner}) v GROUP BY ALL"""
+
+
+_add("view_delta_apply", _changed("F04"), _changed_sql("F04"))
+_add("view_delta_touched_groups", _changed("F11"), _changed_sql("F11"))
+_add("view_rebuild", _changed("F30"), _changed_sql("F30"))
+
+
+# -- whole searches -------------------------------------------------------------------------------
+def _search(ids: list[str], words: list[str], **how) -> Callable[[Tables], DataFrame]:
+    def run(t: Tables) -> DataFrame:
+        found = Catalog(t, [FORMS[i] for i in ids], _directory(t)).search(words, **how)
+        return found.select("form_id", F.to_json("params").alias("binding"), F.array_join("wild", ",").alias("wild"))
+
+    return run
+
+
+def _search_sql(ids: list[str], words: list[str]) -> str:
+    one = []
+    for i in ids:
+        f = FORMS[i]
+        kv = " || ',' || ".join(f"'\"{p}\":\"' || p__{p} || '\"'" for p in f.params())
+        one.append(f"SELECT '{i}' AS form_id, '{{' || {kv} || '}}' AS binding, '' AS wild FROM ({O.bindings(f, words)}) b{i}")
+    return " UNION ALL ".join(one)
+
+
+_FLAG = ["F02", "F04", "F06", "F09"]
+_add("search_flagship", _search(_FLAG, ["red", "anvil"], limit_per_form=100_000), _search_sql(_FLAG, ["red", "anvil"]))
+_add("search_keyword_major", _search(_FLAG, ["red", "anvil"], limit_per_form=100_000, strategy="keyword_major"), _search_sql(_FLAG, ["red", "anvil"]))
+_add("search_no_pruning", _search(_FLAG, ["red", "anvil"], limit_per_form=100_000, prune=False), _search_sql(_FLAG, ["red", "anvil"]))
+_add("search_avgmult", _search(_FLAG, ["red", "anvil"], limit_per_form=100_000, rank="avgmult"), _search_sql(_FLAG, ["red", "anvil"]))
+_add("search_top_answers", _search(list(FORMS)[:12], ["red", "widget"]))
+
+from . import operators as _operators  # noqa: E402
+
+for _n, (_run, _sql) in _operators.ALL.items():
+    _add(_n, _run, _sql)
+
+from . import tasks as _tasks  # noqa: E402
+
+for _n, (_run, _sql) in _tasks.ALL.items():
+    _add(_n, _run, _sql)
