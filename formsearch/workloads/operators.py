@@ -48,8 +48,22 @@ _op("op_rollup", lambda t: t["part"].rollup("p_brand", "p_type").count().select(
 _op("op_grouping_sets", lambda t: t.sql(_SETS.format("GROUPING SETS ((p_brand), (p_type))")), _SETS.format("GROUPING SETS ((p_brand), (p_type))"))
 _op("op_pivot", lambda t: t["orders"].groupBy("o_orderpriority").pivot("o_orderstatus", ["F", "O", "P"]).count().select("o_orderpriority", *[F.coalesce(F.col(s), F.lit(0)).alias(f"n_{s.lower()}") for s in "FOP"]), "SELECT o_orderpriority, count(*) FILTER (WHERE o_orderstatus = 'F') AS n_f, count(*) FILTER (WHERE o_orderstatus = 'O') AS n_o, count(*) FILTER (WHERE o_orderstatus = 'P') AS n_p FROM orders GROUP BY 1")
 _op("op_unpivot", lambda t: t["nation"].select("n_nationkey", "n_name", F.col("n_regionkey").cast("string").alias("n_regionkey")).unpivot("n_nationkey", ["n_name", "n_regionkey"], "col", "val"), "SELECT n_nationkey, 'n_name' AS col, n_name AS val FROM nation UNION ALL SELECT n_nationkey, 'n_regionkey', CAST(n_regionkey AS VARCHAR) FROM nation")
-_w = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
-_op("op_windows", lambda t: t["orders"].select("o_orderkey", F.row_number().over(_w).alias("rn"), F.coalesce(F.lag("o_orderkey").over(_w), F.lit(-1)).alias("prev"), F.first("o_orderkey").over(_w).alias("first"), F.sum("o_orderkey").over(_w.rowsBetween(-2, 0)).alias("run"), F.ntile(3).over(_w).alias("third"), F.dense_rank().over(Window.partitionBy("o_custkey").orderBy("o_orderpriority")).alias("dr")), "SELECT o_orderkey, row_number() OVER w AS rn, coalesce(lag(o_orderkey) OVER w, -1) AS prev, first_value(o_orderkey) OVER w AS first, CAST(sum(o_orderkey) OVER (w ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS BIGINT) AS run, ntile(3) OVER w AS third, dense_rank() OVER (PARTITION BY o_custkey ORDER BY o_orderpriority) AS dr FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)".replace("sum(o_orderkey) OVER (w ROWS", "sum(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS"))
+
+
+def _windows(t: Tables) -> DataFrame:
+    w = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
+    return t["orders"].select(
+        "o_orderkey",
+        F.row_number().over(w).alias("rn"),
+        F.coalesce(F.lag("o_orderkey").over(w), F.lit(-1)).alias("prev"),
+        F.first("o_orderkey").over(w).alias("first"),
+        F.sum("o_orderkey").over(w.rowsBetween(-2, 0)).alias("run"),
+        F.ntile(3).over(w).alias("third"),
+        F.dense_rank().over(Window.partitionBy("o_custkey").orderBy("o_orderpriority")).alias("dr"),
+    )
+
+
+_op("op_windows", _windows, "SELECT o_orderkey, row_number() OVER w AS rn, coalesce(lag(o_orderkey) OVER w, -1) AS prev, first_value(o_orderkey) OVER w AS first, CAST(sum(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS BIGINT) AS run, ntile(3) OVER w AS third, dense_rank() OVER (PARTITION BY o_custkey ORDER BY o_orderpriority) AS dr FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)")
 _op("op_topk", lambda t: t["orders"].orderBy(F.desc("o_totalprice"), "o_orderkey").limit(20).select("o_orderkey"), "SELECT o_orderkey FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 20")
 for _k in ("union", "intersect", "except"):
     for _a in ("", " ALL"):
