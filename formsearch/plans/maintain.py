@@ -101,3 +101,10 @@ def _change(node: Node, view: DataFrame, table: str, delta: DataFrame, kept: Dat
         for c in node.conditions:
             fresh = fresh.where(F.expr(c))
     return view.join(touched, keys, "left_anti").unionByName(fresh.withColumn("n", F.lit(1).cast("bigint")).select(*view.columns))
+
+
+def store_view(bt: BindingTable, name: str, buckets: int = 64) -> None:
+    """Keep a binding table as a bucketed table: finding the bindings that an update touches needs no shuffle of it."""
+    from ..sources.tables import write_bucketed
+
+    write_bucketed(counted(bt), name, bt.pcols() or bt.attrs[:1], buckets)

@@ -359,6 +359,30 @@ _add("search_no_pruning", _search(_FLAG, ["red", "anvil"], limit_per_form=100_00
 _add("search_avgmult", _search(_FLAG, ["red", "anvil"], limit_per_form=100_000, rank="avgmult"), _search_sql(_FLAG, ["red", "anvil"]))
 _add("search_top_answers", _search(list(FORMS)[:12], ["red", "widget"]))
 
+# -- forms given as SQL ---------------------------------------------------------------------------
+from ..sources.sql_forms import query_from_sql  # noqa: E402
+
+_SQL_JOIN = "SELECT s_name, p_name FROM supplier JOIN lineitem ON s_suppkey = l_suppkey JOIN part ON l_partkey = p_partkey WHERE p_brand = :brand AND p_size BETWEEN 5 AND 20 AND s_suppkey IN (SELECT s_suppkey FROM supplier WHERE s_acctbal > 0)"
+_SQL_GROUP = "SELECT p_type, count(*) AS n FROM part WHERE p_brand = :brand AND p_size > 3 GROUP BY p_type HAVING count(*) > 1"
+_SQL_OPAQUE = "SELECT DISTINCT n_name FROM nation JOIN customer ON n_nationkey = c_nationkey WHERE c_mktsegment = :segment ORDER BY n_name LIMIT 3"
+
+
+def _from_sql(text: str, columns: tuple[str, ...] = ()) -> Callable[[Tables], DataFrame]:
+    def run(t: Tables) -> DataFrame:
+        bt = binding_table(query_from_sql(text, columns), t, W.D)
+        return bt.select(*bt.pcols(), *bt.attrs)
+
+    return run
+
+
+def _from_sql_oracle(text: str, param: str) -> str:
+    return f"SELECT d.v AS p__{param}, q.* FROM ({W.D[param]}) d, LATERAL ({text.replace(':' + param, 'd.v')}) q"
+
+
+_add("form_sql_join", _from_sql(_SQL_JOIN), _from_sql_oracle(_SQL_JOIN, "brand"))
+_add("form_sql_group", _from_sql(_SQL_GROUP.replace("HAVING count(*) > 1", "HAVING n > 1")), _from_sql_oracle(_SQL_GROUP, "brand"))
+_add("form_sql_opaque", _from_sql(_SQL_OPAQUE, ("n_name",)), _from_sql_oracle(_SQL_OPAQUE, "segment"))
+
 from . import operators as _operators  # noqa: E402
 
 for _n, (_run, _sql) in _operators.ALL.items():
