@@ -127,9 +127,10 @@ def near_duplicates(docs: DataFrame, *, k: int = 5, percent: int = 80, bins: int
             state = here.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("size"))
             here = stage.put(here.join(state.where((F.col("lo") < F.col("hi")) & (F.col("size") > used)).select("key"), "key"), "open")
             if here.isEmpty():
+                stage.drop(here)
                 break
         else:
-            here = here.withColumn("component", F.col("rid"))
+            here = members.withColumn("component", F.col("rid"))
         rank = F.row_number().over(Window.partitionBy("key").orderBy("rid"))
         if hubs == 1:
             hub = here.groupBy("key").agg(F.min(F.struct("rid", "n", "component")).alias("h")).select("key", "h.*")
@@ -152,7 +153,11 @@ def near_duplicates(docs: DataFrame, *, k: int = 5, percent: int = 80, bins: int
                 old = labels.join(renamed, "component", "left").select("node", F.coalesce("to", "component").alias("component"))
                 fresh = joined.select("node", "component").join(labels.select("node"), "node", "left_anti")
                 labels = stage.put(old.unionByName(fresh), "labels")
+        stage.drop(pairs)  # nothing below reads what this round wrote
+        stage.drop(here)
         used, hubs = used + hubs, hubs * 2
+    stage.drop(members)
+    stage.drop(sets)
     by_node = reps.join(labels.withColumnRenamed("node", "rid"), "rid", "left").select("node", F.coalesce("component", "rid").alias("component_id"))
     out = signed.drop("keys").join(by_node, "node", "left")
     own = F.when(F.col("doc_id").isNull(), F.lit(None)).otherwise(F.coalesce("component_id", "doc_id"))

@@ -68,6 +68,7 @@ class FingerprintIndex:
         self.spark, self.width, self.fan = spark, width, fan
         self.stage = Stage(spark, "windows")
         self.runs: list[DataFrame] = []
+        self.scratch: list[DataFrame] = []
 
     def _first_pass(self, texts: DataFrame) -> DataFrame:
         width = self.width
@@ -104,6 +105,7 @@ class FingerprintIndex:
         run = self.stage.put(batch.sortWithinPartitions("fp"), "run")
         self.runs.append(run)
         hits = self.stage.put(run.where("again").select("fp"), "hits")  # outlives the run
+        self.scratch.append(hits)
         if len(self.runs) > self.fan:
             self.compact()
         return hits
@@ -120,6 +122,12 @@ class FingerprintIndex:
         for run in old:
             self.stage.drop(run)
 
+    def clear(self) -> None:
+        """Remove the runs and what was staged for one answer."""
+        for table in [*self.runs, *self.scratch]:
+            self.stage.drop(table)
+        self.runs, self.scratch = [], []
+
     def repeated(self) -> DataFrame:
         """Anchors seen at two places or more, over all runs."""
         if len(self.runs) == 1:
@@ -205,6 +213,7 @@ def repeated_windows(texts: DataFrame, index: FingerprintIndex) -> DataFrame:
     per_text = hits.groupBy("key").agg(F.collect_set("at").alias("places"))  # bounded by one text
     rows = per_text.join(_packed(texts, once=True), "key").mapInPandas(_nominated(width), "fp long, key long, at int, windows array<long>")
     rows = stage.put(rows, "nominated")
+    index.scratch.append(rows)
     flat = rows.select("key", "at", F.posexplode("windows").alias("i", "window"))
     place = F.xxhash64("key", F.col("at") + F.col("i"))
     twice = flat.select("window", place.alias("place")).groupBy("window").agg(F.min("place").alias("lo"), F.max("place").alias("hi")).where("lo <> hi").select("window")
@@ -243,6 +252,7 @@ def _with_starts(docs: DataFrame, *, width: int, batches: int) -> tuple[DataFram
             index.append(texts.where(F.pmod("key", F.lit(batches)) == i))
         index.compact()
         starts = index.stage.put(repeated_windows(texts, index), "starts")
+        index.clear()
     return texts, starts, index
 
 
