@@ -13,7 +13,7 @@ from .ir import Form, bind_session
 from .plans.invert import BindingTable, invert_form, pcol
 from .plans.merge import keyword_major, query_major
 from .plans.postings import TermDirectory, prune_forms
-from .plans.rank import form_size, rank_forms, sized
+from .plans.rank import rank_forms, size_stats
 from .plans.wildcard import flat, reduced
 from .safety import classify
 from .sources.tables import Tables
@@ -75,9 +75,15 @@ class Catalog:
 
     def size(self, form_id: str) -> float:
         if form_id not in self._sizes:
-            self._sizes[form_id] = form_size(sized(self.forms[form_id], self.tables))
+            self.load_sizes([form_id])
         return self._sizes[form_id]
 
+    def load_sizes(self, form_ids: list[str]) -> None:
+        """Size statistics of the forms that have none yet, in one job: one row a form."""
+        missing = [self.forms[f] for f in form_ids if f not in self._sizes]
+        if missing:
+            self._sizes |= {r["form_id"]: r["avg_rows"] for r in size_stats(missing, self.tables).collect()}
+
     def form_answers(self, form_id: str, words: list[str], *, strategy: str = "query_major", mode: str = "token", reduce: bool = True, join: str = "shape") -> DataFrame:
         """p__ columns (text), wild_mask: bindings of one form for words not in its static text."""
         form = self.forms[form_id]
@@ -115,6 +121,7 @@ class Catalog:
                 kept += prune_forms([f], located, left) if left else [f]
             report.pruned, forms = len(forms) - len(kept), kept
         report.lookup_seconds = time.time() - began
+        self.load_sizes([f.form_id for f in forms])
         found: dict[str, tuple[DataFrame, int]] = {}
         total = 0
         for form_id in sorted((f.form_id for f in forms), key=lambda f: (self.size(f), f)):
