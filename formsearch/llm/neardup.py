@@ -6,9 +6,11 @@
    coordinate fills, whatever the set's size.
 2. Texts with equal sets are one representative (grouped by a 128-bit digest of the set, pre-aggregated).
 3. Coordinates form `bands`; representatives that share a band are candidates. A bucket is never expanded
-   into all its pairs: its members are compared with a few hubs of it, the number of hubs doubles from round to
-   round, and only members outside the hub's component are compared. A bucket is finished when its members
-   are one component or every member has been a hub, so no pair between two components stays unseen.
+   into all its pairs. First each member is compared with the bucket's least one. Buckets whose members are then
+   still of several components are *open*: of those, small ones (SMALL members at most) are compared pair by pair,
+   large ones in blocks. A block holds the sets of two chunks of a bucket, compares each member outside the chief
+   component with the members of other components, and gives only the links that join components. A pair is
+   looked at in the first band it shares. So every pair between two components of a bucket is seen.
 4. A candidate pair becomes a link when the full sets' overlap reaches the threshold in integers.
 5. Components are minima over links, in joins. Nothing of this comes to the driver but row counts.
 
@@ -23,7 +25,7 @@ from hashlib import md5
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import textvec as V
@@ -58,8 +60,13 @@ def sketch(items: np.ndarray, bins: int = 128) -> np.ndarray:
     return out
 
 
+SMALL = 8
+ROWS = 4  # coordinates a band
+BLOCK = 400_000  # shingles a chunk of a large bucket
+
+
 def band_keys(coords: np.ndarray, bands: int) -> np.ndarray:
-    rows = coords.reshape(bands, -1)
+    rows = coords[: bands * ROWS].reshape(bands, ROWS)
     key = np.arange(1, bands + 1, dtype=np.uint64) * np.uint64(0xA24BAED4963EE407)
     for c in range(rows.shape[1]):
         key = V.mix(key ^ rows[:, c])
@@ -99,10 +106,75 @@ def _verify(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     left = sets.select(F.col("rid").alias("a"), F.col("items").alias("sa"))
     right = sets.select(F.col("rid").alias("b"), F.col("items").alias("sb"))
     both = pairs.join(left, "a").join(right, "b").select("a", "b", F.size("sa").alias("na"), F.size("sb").alias("nb"), F.size(F.array_intersect("sa", "sb")).alias("shared"))
-    return both.where(100 * F.col("shared") >= percent * (F.col("na") + F.col("nb") - F.col("shared"))).select("a", "b").distinct()
+    return both.where(100 * F.col("shared") >= percent * (F.col("na") + F.col("nb") - F.col("shared"))).select("a", "b")
+
+
+def joining_links(bucket: int, rid: np.ndarray, component: np.ndarray, chunk: np.ndarray, keys: np.ndarray, items: list[np.ndarray], percent: int) -> list[tuple[int, int]]:
+    """Links between members of different components of one block, as few as join them."""
+    n = np.array([len(x) for x in items])
+    label = np.unique(component, return_inverse=True)[1]
+    rank = np.argsort(np.argsort(rid, kind="stable"), kind="stable")
+    chief = np.bincount(label).argmax()
+    ends = np.cumsum(n)
+    flat = np.concatenate(items) if len(items) else np.empty(0, dtype=np.int64)
+    several = len(np.unique(chunk)) > 1
+    outside = label != chief
+    out = []
+    for i in np.flatnonzero(outside):
+        near = (label != label[i]) & (100 * np.minimum(n, n[i]) >= percent * np.maximum(n, n[i]))
+        near &= ~outside | (rank > rank[i])  # two outsiders meet once
+        if several:
+            near &= chunk != chunk[i]
+        at = np.flatnonzero(near)
+        if not len(at):
+            continue
+        same = keys[at] == keys[i]
+        at = at[keys[i][same.argmax(1)] == bucket]  # the first band that both share is this one
+        if not len(at):
+            continue
+        own = items[i]
+        total = n[at]
+        where = np.repeat(ends[at] - total - np.concatenate([[0], np.cumsum(total)[:-1]]), total) + np.arange(total.sum())
+        other = flat[where]
+        spot = np.minimum(np.searchsorted(own, other), len(own) - 1)
+        shared = np.bincount(np.repeat(np.arange(len(at)), total), weights=own[spot] == other, minlength=len(at)).astype(np.int64)
+        for j in at[100 * shared >= percent * (n[i] + total - shared)]:
+            if label[j] != label[i]:
+                out.append((int(rid[i]), int(rid[j])))
+                label[label == label[j]] = label[i]
+    return out
+
+
+def _blocks(percent: int):
+    def run(key: tuple, b: pd.DataFrame) -> pd.DataFrame:
+        items = [np.sort(np.asarray(x, dtype=np.int64)) for x in b["items"]]
+        links = joining_links(key[0], b["rid"].to_numpy(), b["component"].to_numpy(), b["chunk"].to_numpy(), np.stack(b["keys"]), items, percent)
+        return pd.DataFrame(links, columns=["a", "b"], dtype=np.int64)
+
+    return run
 
 
-def near_duplicates(docs: DataFrame, *, k: int = 5, percent: int = 80, bins: int = 128, bands: int = 32) -> DataFrame:
+def _open_links(members: DataFrame, labels: DataFrame, reps: DataFrame, sets: DataFrame, percent: int, stage: Stage) -> DataFrame:
+    """Links between components inside buckets that are still open."""
+    named = members.join(labels.withColumnRenamed("node", "rid"), "rid", "left").withColumn("component", F.coalesce("component", "rid"))
+    state = named.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("size"), F.min("rid").alias("hub"), F.sum("n").alias("weight"))
+    state = state.where("lo < hi AND size > 2").select("key", "size", "hub", F.ceil(F.col("weight") / BLOCK).cast("int").alias("chunks"))
+    there = stage.put(named.join(state, "key"), "open")
+    few = there.where(F.col("size") <= SMALL).select("key", "rid", "n", "component", "hub")
+    other = few.select("key", F.col("rid").alias("b"), F.col("n").alias("bn"), F.col("component").alias("bc"))
+    fit = (F.col("rid") < F.col("b")) & (F.col("rid") != F.col("hub")) & (F.col("component") != F.col("bc")) & (100 * F.least("n", "bn") >= percent * F.greatest("n", "bn"))
+    pairs = few.join(other, "key").where(fit).select(F.col("rid").alias("a"), "b").distinct()
+    many = there.where(F.col("size") > SMALL).withColumn("chunk", F.pmod(F.xxhash64("rid"), F.col("chunks")).cast("int"))
+    # A member goes to the blocks of its chunk with every chunk of the bucket.
+    block = F.explode(F.transform(F.sequence(F.lit(0), F.col("chunks") - 1), lambda c: F.least(c, F.col("chunk")) * 100_000 + F.greatest(c, F.col("chunk"))))
+    dealt = many.select("key", "rid", "component", "chunk", block.alias("block"))
+    full = dealt.join(reps.select("rid", "keys"), "rid").join(sets, "rid")
+    # A diagonal block has one chunk, another only pairs between its two.
+    found = full.groupBy("key", "block").applyInPandas(_blocks(percent), "a long, b long")
+    return _verify(pairs, sets, percent).unionByName(found)
+
+
+def near_duplicates(docs: DataFrame, *, k: int = 5, percent: int = 80, bins: int = 128, bands: int = 28) -> DataFrame:
     """doc_id, n_shingles, component_id, kept of each row of docs."""
     spark = docs.sparkSession
     stage = Stage(spark, "neardup")
@@ -110,55 +182,22 @@ def near_duplicates(docs: DataFrame, *, k: int = 5, percent: int = 80, bins: int
     with arrow_batch(spark, 1_000):
         signed = stage.put(narrow.mapInPandas(_signatures(k, bins, bands), "doc_id long, n long, node binary, keys array<long>"), "signatures")
         live = signed.where("node IS NOT NULL AND doc_id IS NOT NULL")
-        reps = stage.put(live.groupBy("node").agg(F.min("doc_id").alias("rid"), F.max("n").alias("n")), "representatives")
-        # One row a representative carries the band keys: the row that gave it its id.
-        carriers = live.join(reps.select("node", F.col("rid").alias("doc_id")), ["node", "doc_id"])
-        entries = carriers.select(F.explode("keys").alias("key"), F.col("doc_id").alias("rid"), F.col("n").cast("int").alias("n")).distinct()
-        buckets = entries.groupBy("key").agg(F.min("rid").alias("least"), F.max("rid").alias("most")).where("least < most").select("key")
-        members = stage.put(entries.join(buckets, "key"), "members")
+        # Texts with one set have the same band keys, so any row's will do for all.
+        reps = stage.put(live.groupBy("node").agg(F.min("doc_id").alias("rid"), F.max("n").cast("int").alias("n"), F.first("keys").alias("keys")), "representatives")
+        entries = reps.select(F.explode("keys").alias("key"), "rid", "n")
+        buckets = entries.groupBy("key").agg(F.min(F.struct("rid", "n")).alias("hub"), F.max("rid").alias("most")).where("hub.rid < most")
+        members = stage.put(entries.join(buckets.select("key", F.col("hub.rid").alias("hub"), F.col("hub.n").alias("hub_n")), "key"), "members")
         wanted = members.select(F.col("rid").alias("doc_id")).distinct()
         sets = stage.put(narrow.join(wanted, "doc_id", "left_semi").mapInPandas(_sets(k), "rid long, items array<long>"), "sets")
-    labels = None  # rid, component of representatives that have links
-    used, hubs = 0, 1
-    while True:
-        here = members
-        if labels is not None:
-            here = members.join(labels.withColumnRenamed("node", "rid"), "rid", "left").withColumn("component", F.coalesce("component", "rid"))
-            state = here.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("size"))
-            here = stage.put(here.join(state.where((F.col("lo") < F.col("hi")) & (F.col("size") > used)).select("key"), "key"), "open")
-            if here.isEmpty():
-                stage.drop(here)
-                break
-        else:
-            here = members.withColumn("component", F.col("rid"))
-        rank = F.row_number().over(Window.partitionBy("key").orderBy("rid"))
-        if hubs == 1:
-            hub = here.groupBy("key").agg(F.min(F.struct("rid", "n", "component")).alias("h")).select("key", "h.*")
-        else:
-            hub = here.withColumn("place", rank).where(F.col("place") <= used + hubs).where(F.col("place") > used).drop("place")
-        hub = hub.select("key", F.col("rid").alias("hid"), F.col("n").alias("hn"), F.col("component").alias("hc"))
-        sizes_fit = (100 * F.least("n", "hn") >= percent * F.greatest("n", "hn"))
-        pairs = here.join(hub, "key").where((F.col("rid") != F.col("hid")) & (F.col("component") != F.col("hc")) & sizes_fit)
-        pairs = stage.put(pairs.select(F.least("rid", "hid").alias("a"), F.greatest("rid", "hid").alias("b")).distinct(), "pairs")
-        links = _verify(pairs, sets, percent)
-        if labels is None:
-            labels = components(links, stage)
-        else:
-            named = links
-            for side in ("a", "b"):
-                named = named.join(labels.select(F.col("node").alias(side), F.col("component").alias(f"c{side}")), side, "left").withColumn(f"c{side}", F.coalesce(f"c{side}", side))
-            joined = components(named.select("ca", "cb"), stage, "ca", "cb")
-            if not joined.isEmpty():
-                renamed = joined.select(F.col("node").alias("component"), F.col("component").alias("to"))
-                old = labels.join(renamed, "component", "left").select("node", F.coalesce("to", "component").alias("component"))
-                fresh = joined.select("node", "component").join(labels.select("node"), "node", "left_anti")
-                labels = stage.put(old.unionByName(fresh), "labels")
-        stage.drop(pairs)  # nothing below reads what this round wrote
-        stage.drop(here)
-        used, hubs = used + hubs, hubs * 2
-    stage.drop(members)
+        pairs = members.where((F.col("rid") != F.col("hub")) & (100 * F.least("n", "hub_n") >= percent * F.greatest("n", "hub_n")))
+        links = stage.put(_verify(pairs.select(F.col("hub").alias("a"), F.col("rid").alias("b")).distinct(), sets, percent), "links")
+        labels = components(links, stage)
+        more = stage.put(_open_links(members.select("key", "rid", "n"), labels, reps, sets, percent, stage), "more")
+    if not more.isEmpty():
+        labels = components(links.unionByName(more), stage)
+    stage.drop(members)  # the labels are written: nothing below reads these
     stage.drop(sets)
-    by_node = reps.join(labels.withColumnRenamed("node", "rid"), "rid", "left").select("node", F.coalesce("component", "rid").alias("component_id"))
+    by_node = reps.select("node", "rid").join(labels.withColumnRenamed("node", "rid"), "rid", "left").select("node", F.coalesce("component", "rid").alias("component_id"))
     out = signed.drop("keys").join(by_node, "node", "left")
     own = F.when(F.col("doc_id").isNull(), F.lit(None)).otherwise(F.coalesce("component_id", "doc_id"))
     return out.select("doc_id", F.col("n").alias("n_shingles"), own.alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))

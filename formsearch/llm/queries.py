@@ -38,7 +38,7 @@ def op5_pu_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_minhash_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return neardup.near_duplicates(table(spark, sf_dir, "documents"), k=3, percent=85)
+    return neardup.near_duplicates(table(spark, sf_dir, "documents"), k=3, percent=85, bands=24)
 
 
 def op7_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

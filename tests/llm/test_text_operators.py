@@ -298,3 +298,22 @@ def test_wavelet_matrix_queries():
     where = np.flatnonzero(ids == 42)
     assert [m.select(42, i) for i in (0, 5, len(where) - 1, len(where))] == [where[0], where[5], where[-1], -1]
     assert m.rank(1 << 30, 10) == 0
+
+
+def test_near_duplicates_in_blocks(spark, monkeypatch):
+    """Small limits send buckets of a few members through blocks of several chunks."""
+    monkeypatch.setattr(neardup, "SMALL", 2)
+    monkeypatch.setattr(neardup, "BLOCK", 1_500)
+    rng = random.Random(3)
+    words = [f"z{i}" for i in range(500)]
+    base = [rng.choice(words) for _ in range(150)]
+    rows = []
+    for i in range(70):  # copies with few to many edits: some linked, some not
+        copy = list(base)
+        for _ in range(rng.randint(0, 14)):
+            copy[rng.randrange(150)] = rng.choice(words)
+        rows.append((i, " ".join(copy)))
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    want = _brute_near(rows, 3, 85)
+    assert 3 < len({c for _, _, c in want}) < 60
+    assert _rows(neardup.near_duplicates(df, k=3, percent=85).drop("kept")) == sorted(want, key=repr)
