@@ -145,11 +145,11 @@ def fit(docs: DataFrame, labels: DataFrame, *, keep, max_positive: int = 4_000,
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         known = memo("toxic words", 200_000)
         for b in batches:
-            yield pd.DataFrame({"pos": b["pos"], "slots": [list(features(t, known).astype(np.int32)) for t in b["text"]]})
+            yield pd.DataFrame({"pos": b["pos"], "slots": [features(t, known).astype(np.int32).tobytes() for t in b["text"]]})
 
     pos, unl = [], []
-    for r in texts.withColumn("h", F.xxhash64("text")).join(taken, ["doc_id", "h"]).dropDuplicates(["h", "pos"]).select("pos", "text").mapInPandas(run, "pos int, slots array<int>").toLocalIterator():
-        (pos if r["pos"] else unl).append(np.array(r["slots"], dtype=np.int64))
+    for r in texts.withColumn("h", F.xxhash64("text")).join(taken, ["doc_id", "h"]).dropDuplicates(["h", "pos"]).select("pos", "text").mapInPandas(run, "pos int, slots binary").toLocalIterator():
+        (pos if r["pos"] else unl).append(np.frombuffer(r["slots"], dtype=np.int32).astype(np.int64))
     prior = min(max(share or 0.01, 0.005), 0.5)
     return train(pos, unl, prior)
 
