@@ -20,8 +20,10 @@ from collections.abc import Iterator
 from hashlib import sha256
 
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, IntegerType, StringType, StructField, StructType
 
 from .runtime import memo, pick
 from .tokens import chunks_of, slices, units_of
@@ -238,11 +240,19 @@ def encode_decode(docs: DataFrame, tokenizer_path: str) -> DataFrame:
     """documents plus ids (array<int>), n_tokens and the text decoded from the ids; null texts give no ids and an empty text."""
     kept = [c for c in docs.columns if c not in ("ids", "n_tokens", "decoded")]
 
-    @F.pandas_udf("ids array<int>, decoded string")
-    def both(texts: pd.Series) -> pd.DataFrame:
-        ids = encode_texts(list(texts), tokenizer_path)
-        machine = automaton(tokenizer_path)
-        return pd.DataFrame({"ids": ids, "decoded": [machine.decode(i).decode("utf-8", "replace") for i in ids]})
+    narrow = docs.select(*[F.col(f"`{c}`") for c in kept])
+    place = kept.index("text")
 
-    out = docs.select(*[F.col(f"`{c}`") for c in kept], both(F.coalesce(F.col("text").cast("string"), F.lit(""))).alias("_both"))
-    return out.select(*[F.col(f"`{c}`") for c in kept], F.col("_both.ids").alias("ids"), F.size("_both.ids").cast("long").alias("n_tokens"), F.col("_both.decoded").alias("decoded"))
+    def both(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        machine = automaton(tokenizer_path)
+        for b in batches:
+            texts = [t or "" for t in b.column(place).cast(pa.string()).to_pylist()]
+            for at, stop in slices(texts, 1_000_000):  # ids of few texts at a time
+                ids = encode_texts(texts[at:stop], tokenizer_path)
+                decoded = [machine.decode(i).decode("utf-8", "replace") for i in ids]
+                part = b.slice(at, stop - at)
+                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(ids, pa.list_(pa.int32())), pa.array(decoded, pa.string())], names=[*kept, "ids", "decoded"])
+
+    schema = StructType([*narrow.schema.fields, StructField("ids", ArrayType(IntegerType())), StructField("decoded", StringType())])
+    out = narrow.mapInArrow(both, schema)
+    return out.select(*[F.col(f"`{c}`") for c in kept], "ids", F.size("ids").cast("long").alias("n_tokens"), "decoded")
