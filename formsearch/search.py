@@ -19,6 +19,8 @@ from .safety import classify
 from .sources.tables import Tables
 
 _SPLIT = __import__("re").compile(r"[\W_]+")
+#: Bindings a form of the list that a user reads.
+LISTED = {"avg": 10, "avgmult": 500}
 
 
 def static_words(form: Form) -> set[str]:
@@ -99,16 +101,16 @@ class Catalog:
             shapes = query_major(self.inverted(form_id), left, order, join=join, mode=mode)
         return flat(reduced(shapes, order) if reduce and len(shapes) > 1 else shapes)
 
-    def search(self, words: list[str], *, strategy: str = "query_major", rank: str = "avg", prune: bool = True, mode: str = "token", max_forms: int = 25, limit_per_form: int | None = None, stop_after: int | None = None, session: dict[str, str] | None = None, report: Report | None = None) -> DataFrame:
+    def search(self, words: list[str], *, strategy: str = "query_major", rank: str = "avg", prune: bool = True, mode: str = "token", max_forms: int = 25, limit_per_form: int | str | None = "listed", stop_after: int | None = None, session: dict[str, str] | None = None, report: Report | None = None) -> DataFrame:
         """form_id, form_rank, params (map), wild (array), score: answers of the best forms.
 
         avg: forms are tried in order of size, until max_forms have answered (or stop_after answers are there).
         avgmult: all forms that pruning leaves are counted up to 500 first. A search keeps at most limit_per_form
-        bindings a form (10 and 500 by default), as a list that a user reads.
+        bindings a form: "listed" is the length of the list that a user reads (10 and 500), None is all bindings.
         """
         report = report if report is not None else Report()
         began = time.time()
-        limit = limit_per_form or (10 if rank == "avg" else 500)
+        limit = LISTED[rank] if limit_per_form == "listed" else limit_per_form
         if session:  # constants of this user first, then the same search
             bound = Catalog(self.tables, [bind_session(f, session) for f in self.forms.values()], self.directory)
             return bound.search(words, strategy=strategy, rank=rank, prune=prune, mode=mode, max_forms=max_forms, limit_per_form=limit_per_form, stop_after=stop_after, report=report)
@@ -125,7 +127,8 @@ class Catalog:
         found: dict[str, tuple[DataFrame, int]] = {}
         total = 0
         for form_id in sorted((f.form_id for f in forms), key=lambda f: (self.size(f), f)):
-            answers = self.form_answers(form_id, words, strategy=strategy, mode=mode).limit(limit).cache()
+            answers = self.form_answers(form_id, words, strategy=strategy, mode=mode)
+            answers = (answers if limit is None else answers.limit(limit)).cache()
             n = answers.count()
             report.ran.append(form_id)
             if n:

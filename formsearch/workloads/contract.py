@@ -353,10 +353,10 @@ def _search_sql(ids: list[str], words: list[str]) -> str:
 
 
 _FLAG = ["F02", "F04", "F06", "F09"]
-_add("search_flagship", _search(_FLAG, ["red", "anvil"], limit_per_form=100_000), _search_sql(_FLAG, ["red", "anvil"]))
-_add("search_keyword_major", _search(_FLAG, ["red", "anvil"], limit_per_form=100_000, strategy="keyword_major"), _search_sql(_FLAG, ["red", "anvil"]))
-_add("search_no_pruning", _search(_FLAG, ["red", "anvil"], limit_per_form=100_000, prune=False), _search_sql(_FLAG, ["red", "anvil"]))
-_add("search_avgmult", _search(_FLAG, ["red", "anvil"], limit_per_form=100_000, rank="avgmult"), _search_sql(_FLAG, ["red", "anvil"]))
+_add("search_flagship", _search(_FLAG, ["red", "anvil"], limit_per_form=None), _search_sql(_FLAG, ["red", "anvil"]))
+_add("search_keyword_major", _search(_FLAG, ["red", "anvil"], limit_per_form=None, strategy="keyword_major"), _search_sql(_FLAG, ["red", "anvil"]))
+_add("search_no_pruning", _search(_FLAG, ["red", "anvil"], limit_per_form=None, prune=False), _search_sql(_FLAG, ["red", "anvil"]))
+_add("search_avgmult", _search(_FLAG, ["red", "anvil"], limit_per_form=None, rank="avgmult"), _search_sql(_FLAG, ["red", "anvil"]))
 _add("search_top_answers", _search(list(FORMS)[:12], ["red", "widget"]))
 
 # -- forms given as SQL ---------------------------------------------------------------------------

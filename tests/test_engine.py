@@ -5,6 +5,7 @@ import os
 import duckdb
 import pytest
 
+from formsearch.ir import Form, Rel
 from formsearch.plans.invert import binding_table
 from formsearch.plans.maintain import apply_delta, counted, kind_of
 from formsearch.plans.postings import TermDirectory, term_directory
@@ -59,6 +60,18 @@ def test_search_prunes_and_ranks(spark, sf):
         cat.register(W.unsafe_forms()["Q1"])
 
 
+def test_search_without_a_cap_gives_all_bindings(spark, sf, monkeypatch):
+    many = Tables(spark, given={"thing": spark.range(120_000).selectExpr("id AS k", "'red' AS name")})
+    cat = Catalog(many, [Form("X", (Rel("thing", ("k", "name")).eq(k="k"),))])
+    assert cat.search(["red"], limit_per_form=None).count() == 120_000
+    assert cat.search(["red"]).count() == 10 and cat.search(["red"], rank="avgmult").count() == 500
+    caps, own = [], Catalog.search
+    monkeypatch.setattr(Catalog, "search", lambda self, words, **how: caps.append(how.get("limit_per_form", "listed")) or own(self, words, **how))
+    for name in ("search_flagship", "search_keyword_major", "search_no_pruning", "search_avgmult"):
+        contract.QUERIES[name](spark, sf)
+    assert caps == [None] * 4
+
+
 def test_maintenance_equals_rebuild(spark, sf):
     t, form = Tables(spark, sf), W.catalog()["F43"]
     node = form.queries[0]
