@@ -17,6 +17,7 @@ memory is bounded whatever repeats. An empty table gives no shards.
 
 from __future__ import annotations
 
+import re
 import struct
 import zlib
 from collections.abc import Iterator
@@ -144,12 +145,22 @@ class WaveletMatrix:
         return WaveletMatrix(n, zeros, planes, ones, doc_ids, lengths)
 
 
+#: str.split() and Python's \s count these as blanks, the vocabulary's pattern doesn't: they have ids.
+_SEPARATORS = "\x1c\x1d\x1e\x1f"
+_WORD = re.compile(r"[\S\x1c-\x1f]+")
+
+
+def words_of(text: str) -> list[str]:
+    """Pieces between the vocabulary's blanks."""
+    return _WORD.findall(text) if any(c in text for c in _SEPARATORS) else text.split()
+
+
 def encode_words(texts: list[str], path: str, end_id: int) -> list[np.ndarray]:
-    """Ids of each text, with the end id. Blanks part words and give no ids, so each distinct word is encoded once
-    and remembered."""
+    """Ids of each text, with the end id. The vocabulary's blanks part words and give no ids, so each distinct word is
+    encoded once and remembered."""
     out = []
     for at, stop in slices(texts, 1_000_000):
-        split = [t.split() for t in texts[at:stop]]
+        split = [words_of(t) for t in texts[at:stop]]
         known = memo(f"ids:{path}", 600_000)
         fresh = list(set().union(*split).difference(known))
         tokenizer = load(path)

@@ -287,6 +287,15 @@ def test_wavelet_shards(spark, docs, tmp_path):
     assert wavelet.read_documents(wavelet.write_shards(docs.limit(0), path)).isEmpty()
 
 
+def test_wavelet_words_are_parted_at_the_blanks_of_the_vocabulary():
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    own = Tokenizer.from_file(path)
+    rng = random.Random(9)
+    texts = ["a\x1cb", "\x1e", " \x1d ", "ab\x1f"] + ["".join(rng.choice("ab1é!' \n\x85\xa0\u2003\u3000\x1c\x1d\x1e\x1f\x00\u200b") for _ in range(rng.randint(0, 40))) for _ in range(300)]
+    for t, got in zip(texts, wavelet.encode_words(texts, path, 1), strict=True):
+        assert got.tolist() == own.encode(t, add_special_tokens=False).ids + [1], repr(t)
+
+
 def test_wavelet_matrix_queries():
     rng = np.random.default_rng(3)
     ids = rng.integers(0, 50_000, 3000)
