@@ -204,8 +204,27 @@ def near_duplicates(docs: DataFrame, *, k: int = 5, percent: int = 80, bins: int
 
 
 def one_of_each(docs: DataFrame, **how) -> DataFrame:
-    """One row of each group of near duplicates, with all columns of docs; rows without doc_id stay."""
-    found = near_duplicates(docs, **how)
-    gone = found.where("NOT kept").select("doc_id").distinct()
-    kept = docs.join(gone, "doc_id", "left_anti")
+    """One row of each group of near duplicates, with all columns of docs: of the rows with the least doc_id one.
+
+    Here the texts themselves are linked, each distinct text once, so that repeated rows, rows without doc_id and
+    different texts under one doc_id take part like all others. Null and wordless texts stay."""
+    stage = Stage(docs.sparkSession, "one-of-each")
+    text = F.col("`text`").cast("string")
+    key, doc_id = F.xxhash64(text, F.octet_length(text)), F.col("`doc_id`").cast("long")
+    own = docs.where(text.rlike(r"[^\x20\x09-\x0D]")).select(key.alias("_key"), doc_id.alias("_id"), text.alias("text"))
+    texts = stage.put(own.select(F.col("_key").alias("doc_id"), "text").dropDuplicates(["doc_id"]), "texts")
+    found = near_duplicates(texts, **how).select(F.col("doc_id").alias("_key"), "component_id")
+    pairs = stage.put(own.groupBy("_key", "_id").agg(F.count("*").alias("n")), "pairs")
+    least = pairs.groupBy("_key").agg(F.min(F.struct(F.col("_id").isNull().alias("none"), "_id")).alias("of"))
+    best = least.join(found, "_key").groupBy("component_id").agg(F.min(F.struct("of", "_key")).alias("w"))
+    best = best.select(F.col("w._key").alias("b_key"), F.col("w.of._id").alias("b_id"), F.lit(True).alias("stays"))
+    marked = stage.put(pairs.join(best, (F.col("_key") == F.col("b_key")) & F.col("_id").eqNullSafe(F.col("b_id")), "left").select("_key", "_id", "n", "stays"), "marked")
+    stage.drop(texts)
+    stage.drop(pairs)
+    same = (key == F.col("_key")) & doc_id.eqNullSafe(F.col("_id"))
+    kept = docs.join(marked.where("stays IS NULL").select("_key", "_id"), same, "left_anti")
+    twice = marked.where("stays AND n > 1").select("_key", "_id")
+    if not twice.isEmpty():  # rows with one text and one doc_id: only these are grouped with all their columns
+        one = docs.join(twice, same, "left_semi").withColumn("_key", key).dropDuplicates(["doc_id", "_key"])
+        kept = kept.join(twice, same, "left_anti").unionByName(one.drop("_key"))
     return kept.select(*[F.col(f"`{c}`") for c in docs.columns])

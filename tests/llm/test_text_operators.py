@@ -155,6 +155,25 @@ def test_near_duplicates_with_null_and_repeated_ids(spark, docs):
     assert len(neardup.one_of_each(docs, k=3, percent=85).columns) == len(docs.columns)
 
 
+def test_pipeline_keeps_one_whole_text_of_each_group(spark):
+    import corpus_pipeline
+
+    rng = random.Random(11)
+    a, b, c, d, e, f, g = [[f"{p}{rng.randrange(500)}" for _ in range(80)] for p in "abcdefg"]
+    near = [*b[:40], "changed", *b[41:]]
+    rows = [(1, a), (1, a), (2, b), (None, b), (None, near), (None, c), (None, c), (4, d), (4, e), (5, f), (6, f), (6, f), (8, d), (7, g), (9, ["few"]), (9, ["few"])]
+    rows = [(i, " ".join(w), "en") for i, w in rows] + [(10, None, "en"), (None, "", "en"), (10, None, "en"), (None, " \n", "en")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string").repartition(3)
+    comp = [c for _, _, c in _brute_near([(i, t) for i, (_, t, _) in enumerate(rows)], 5, 80)]
+    groups = {}
+    for (i, t, lang), at in zip(rows, comp, strict=True):
+        groups.setdefault(at, []).append((i is None, i, t, lang))
+    want = [min(g, key=lambda r: (r[0], r[1] or 0))[1:] for g in groups.values()]
+    one = corpus_pipeline.drop_near_duplicates(spark, docs, "")
+    assert _rows(one) == sorted(want, key=repr) and one.columns == docs.columns
+    assert _rows(corpus_pipeline.cut_repeated_passages(spark, one, "")) == sorted(want, key=repr)
+
+
 def test_sketch_fills_and_estimates():
     rng = np.random.default_rng(2)
     a = np.unique(rng.integers(0, 2**63, 900).astype(np.uint64))
