@@ -11,6 +11,9 @@ with one canonical text give the alphabetically first name, so a document has on
 
 from __future__ import annotations
 
+import pkgutil
+import re
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -33,7 +36,7 @@ SPELLINGS = [
     ("merchantibility", "merchantability"),
 ]
 
-#: Short public texts and notices by name; longer ones come from a table given by the caller.
+#: Short public texts and notices by name; the files of FILES are the longer ones.
 KNOWN = {
     "MIT": 'Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the "Software"), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions: The above copyright notice and this permission notice shall be included in all copies or substantial portions of the Software. THE SOFTWARE IS PROVIDED "AS IS", WITHOUT WARRANTY OF ANY KIND, EXPRESS OR IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY, FITNESS FOR A PARTICULAR PURPOSE AND NONINFRINGEMENT. IN NO EVENT SHALL THE AUTHORS OR COPYRIGHT HOLDERS BE LIABLE FOR ANY CLAIM, DAMAGES OR OTHER LIABILITY, WHETHER IN AN ACTION OF CONTRACT, TORT OR OTHERWISE, ARISING FROM, OUT OF OR IN CONNECTION WITH THE SOFTWARE OR THE USE OR OTHER DEALINGS IN THE SOFTWARE.',
     "ISC": 'Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies. THE SOFTWARE IS PROVIDED "AS IS" AND THE AUTHOR DISCLAIMS ALL WARRANTIES WITH REGARD TO THIS SOFTWARE INCLUDING ALL IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS. IN NO EVENT SHALL THE AUTHOR BE LIABLE FOR ANY SPECIAL, DIRECT, INDIRECT, OR CONSEQUENTIAL DAMAGES OR ANY DAMAGES WHATSOEVER RESULTING FROM LOSS OF USE, DATA OR PROFITS, WHETHER IN AN ACTION OF CONTRACT, NEGLIGENCE OR OTHER TORTIOUS ACTION, ARISING OUT OF OR IN CONNECTION WITH THE USE OR PERFORMANCE OF THIS SOFTWARE.',
@@ -43,6 +46,33 @@ KNOWN = {
     "GPL-3.0-notice": "This work is licensed under the GNU General Public License, version 3.",
 }
 
+#: Full texts, license_texts/<name>.txt; the first paragraph of each is its title.
+FILES = ["Apache-2.0", "Artistic-1.0-Perl", "BSD-2-Clause", "BSD-3-Clause", "BSD-3-Clause-UC", "CC0-1.0", "GFDL-1.2", "GFDL-1.3", "GPL-1.0", "GPL-2.0", "GPL-3.0", "LGPL-2.0", "LGPL-2.1", "LGPL-3.0", "MPL-1.1", "MPL-2.0"]
+
+#: Titles that licence files put above a text.
+TITLES = {
+    "MIT": ["MIT License", "The MIT License", "The MIT License (MIT)"],
+    "ISC": ["ISC License", "The ISC License", "ISC License (ISC)"],
+    "0BSD": ["BSD Zero Clause License", "Zero-Clause BSD", "BSD Zero Clause License (0BSD)"],
+    "BSD-2-Clause": ["The BSD 2-Clause License", "Simplified BSD License"],
+    "BSD-3-Clause": ["The BSD 3-Clause License", "BSD License", "New BSD License", "Modified BSD License"],
+}
+_END = re.compile(r"END OF TERMS AND CONDITIONS")
+
+
+def full_texts() -> list[tuple[str, str]]:
+    """Name and text of the full licences: with title, without it, under other titles, and each also without what
+    follows the end of the terms."""
+    out = []
+    bodies = {name: KNOWN[name] for name in TITLES if name in KNOWN}
+    for name in FILES:
+        text = pkgutil.get_data(__package__, f"license_texts/{name}.txt").decode().strip()
+        out.append((name, text))
+        bodies[name] = re.split(r"\n[ \t]*\n", text, maxsplit=1)[1]
+    for name, body in bodies.items():
+        out += [(name, body)] + [(name, f"{title}\n\n{body}") for title in TITLES.get(name, [])]
+    return out + [(name, text[: m.end()]) for name, text in out if (m := _END.search(text))]
+
 
 def canonical(text: Column) -> Column:
     """Canonical form of a text."""
@@ -64,6 +94,11 @@ def known_licenses(spark: SparkSession, extra: DataFrame | None = None) -> DataF
     return digests.groupBy(F.sha2("canon", 256).alias("digest")).agg(F.min("license_id").alias("license_id"))
 
 
+def all_licenses(spark: SparkSession) -> DataFrame:
+    """Digests of KNOWN and of the full texts."""
+    return known_licenses(spark, spark.createDataFrame(full_texts(), "license_id string, text string"))
+
+
 def scan(docs: DataFrame, licenses: DataFrame, *, limit_rows: int = 20_000, key: str = "doc_id", text: str = "text") -> DataFrame:
     """doc_id, canon_sha256, license_id (null: no known licence) of each row."""
     canon = pick(docs, key, text).select(F.col(key).alias("doc_id"), canonical(F.col(text).cast("string")).alias("canon"))

@@ -30,7 +30,7 @@ def op3_jump_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_license_digest(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return licenses.scan(table(spark, sf_dir, "documents"), licenses.known_licenses(spark))
+    return licenses.scan(table(spark, sf_dir, "documents"), licenses.all_licenses(spark))
 
 
 def op5_pu_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:

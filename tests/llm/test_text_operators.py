@@ -108,6 +108,19 @@ def test_licenses(spark):
     assert {r.doc_id for r in got if r.canon_sha256 is None} == {4, 5} and len(got) == 6
 
 
+def test_full_license_files(spark):
+    files = {n: licenses.pkgutil.get_data("formsearch.llm", f"license_texts/{n}.txt").decode() for n in licenses.FILES}
+    rows = [(i, n, files[n]) for i, n in enumerate(licenses.FILES)]
+    rows += [(100 + i, n, " ".join(files[n].split("\n\n", 1)[1].split())) for i, n in enumerate(("Apache-2.0", "MPL-2.0"))]
+    for at, (name, title) in enumerate([("MIT", "MIT License"), ("MIT", "The MIT License (MIT)"), ("ISC", "ISC License"), ("BSD-3-Clause", "BSD 3-Clause License"), ("BSD-2-Clause", "")]):
+        body = licenses.KNOWN.get(name) or files[name].split("\n\n", 1)[1]
+        rows.append((200 + at, name, f"{title}\n\nCopyright (c) 2020 X\nAll rights reserved.\n\n{body}\n"))
+    rows.append((300, "Apache-2.0", files["Apache-2.0"].split("APPENDIX")[0]))
+    rows.append((301, None, files["GPL-3.0"] + "and more"))
+    got = licenses.scan(spark.createDataFrame(rows, "doc_id long, want string, text string").drop("want"), licenses.all_licenses(spark)).collect()
+    assert {r.doc_id: r.license_id for r in got} == {i: w for i, w, _ in rows}
+
+
 def _brute_near(rows, k, percent):
     sets = []
     for _, text in rows:
