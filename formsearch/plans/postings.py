@@ -33,15 +33,17 @@ def term_directory(tables: Tables, names: Iterable[str]) -> DataFrame:
 
 
 class TermDirectory:
-    """A directory kept for many searches: written clustered by term, so that a lookup reads few row groups."""
+    """A directory kept for many searches: written clustered by term, so that a lookup reads few row groups.
+    relations: those it covers. Of others it says nothing, so nothing is pruned by them; None is all."""
 
-    def __init__(self, df: DataFrame):
-        self.df = df
+    def __init__(self, df: DataFrame, relations: Iterable[str] | None = None):
+        self.df, self.relations = df, None if relations is None else set(relations)
 
     @staticmethod
     def build(tables: Tables, names: Iterable[str], path: str) -> TermDirectory:
+        names = list(names)
         term_directory(tables, names).repartitionByRange("term").sortWithinPartitions("term").write.mode("overwrite").parquet(path)
-        return TermDirectory(tables.spark.read.parquet(path))
+        return TermDirectory(tables.spark.read.parquet(path), names)
 
     def cache(self) -> TermDirectory:
         self.df = self.df.cache()
@@ -78,16 +80,16 @@ def relations_of(node: Node) -> set[str]:
     return out
 
 
-def keep_form(form: Form, located: Located, words: list[str]) -> bool:
-    """False if a word is in none of the relations that the form's queries read."""
+def keep_form(form: Form, located: Located, words: list[str], covered: set[str] | None = None) -> bool:
+    """False if a word is in none of the relations that the form's queries read, and all of these are covered."""
     if not all(prunable(q) for q in form.queries):
         return True
     here = set().union(*[relations_of(q) for q in form.queries])
-    return all(located[w] & here for w in words)
+    return covered is not None and not here <= covered or all(located[w] & here for w in words)
 
 
-def prune_forms(forms: list[Form], located: Located, words: list[str]) -> list[Form]:
-    return [f for f in forms if keep_form(f, located, words)]
+def prune_forms(forms: list[Form], located: Located, words: list[str], covered: set[str] | None = None) -> list[Form]:
+    return [f for f in forms if keep_form(f, located, words, covered)]
 
 
 def prune_branches(form: Form, located: Located, words: list[str]) -> list[tuple[int, str]]:

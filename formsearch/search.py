@@ -120,7 +120,7 @@ class Catalog:
             kept = []
             for f in forms:
                 left = split_static(f, words)
-                kept += prune_forms([f], located, left) if left else [f]
+                kept += prune_forms([f], located, left, self.directory.relations) if left else [f]
             report.pruned, forms = len(forms) - len(kept), kept
         report.lookup_seconds = time.time() - began
         self.load_sizes([f.form_id for f in forms])

@@ -167,7 +167,7 @@ _add("postings_lookup", lambda t: P.postings(t, INDEXED).where(F.col("term").isi
 
 
 def _directory(t: Tables) -> P.TermDirectory:
-    return P.TermDirectory(P.term_directory(t, [*INDEXED, "orders"]))
+    return P.TermDirectory(P.term_directory(t, [*INDEXED, "orders"]), [*INDEXED, "orders"])
 
 
 def _prune_forms(t: Tables) -> DataFrame:

@@ -11,13 +11,12 @@ from ..plans import keyword
 from ..plans.invert import invert_form, pcol
 from ..plans.postings import TermDirectory, term_directory
 from ..search import Catalog
-from ..sources.tables import Tables
+from ..sources.tables import SCHEMAS, Tables
 from . import forms as W
 from . import oracle as O
 
 FORMS = W.catalog()
 ALL: dict = {}
-INDEXED = ["region", "nation", "customer", "supplier", "part", "orders"]
 
 
 @dataclass(frozen=True)
@@ -75,7 +74,7 @@ ALL["task_t17_difference"] = _negation("F23", "red")
 
 
 def catalog_of(t: Tables, forms: list | None = None) -> Catalog:
-    return Catalog(t, forms if forms is not None else [f for f in FORMS.values() if not f.session], TermDirectory(term_directory(t, INDEXED)))
+    return Catalog(t, forms if forms is not None else [f for f in FORMS.values() if not f.session], TermDirectory(term_directory(t, SCHEMAS), SCHEMAS))
 
 
 def _positions(how: str):

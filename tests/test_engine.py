@@ -14,6 +14,7 @@ from formsearch.sources.tables import SCHEMAS, Tables
 from formsearch.streaming import views
 from formsearch.workloads import contract
 from formsearch.workloads import forms as W
+from formsearch.workloads.tasks import catalog_of
 from formsearch.measures import by_keyword_count, position, pruning_gain, subsets, summary, timed
 
 pytestmark = pytest.mark.skipif(not os.path.isdir("/root/testdata/sf0.001"), reason="no data")
@@ -60,6 +61,16 @@ def test_search_prunes_and_ranks(spark, sf):
         cat.register(W.unsafe_forms()["Q1"])
 
 
+def test_nothing_is_pruned_by_a_table_outside_the_directory(spark, sf):
+    t = Tables(spark, sf)
+    forms = [W.catalog()[f] for f in ("F02", "F33")]
+    own = ["region", "nation", "customer"]
+    for directory, pruned in ((TermDirectory(term_directory(t, own), own), 1), (catalog_of(t).directory, 1)):
+        report = Report()
+        found = Catalog(t, forms, directory).search(["that"], report=report)
+        assert report.pruned == pruned and position(found, "F33") == 1
+
+
 def test_search_without_a_cap_gives_all_bindings(spark, sf, monkeypatch):
     many = Tables(spark, given={"thing": spark.range(120_000).selectExpr("id AS k", "'red' AS name")})
     cat = Catalog(many, [Form("X", (Rel("thing", ("k", "name")).eq(k="k"),))])
