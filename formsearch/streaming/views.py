@@ -1,7 +1,7 @@
-"""Streams: windowed counts, late rows, deduplication, enrichment, standing keyword queries, view maintenance.
+"""Streams: windowed counts, deduplication, enrichment, standing keyword queries, view maintenance.
 
 Event times are cast to TIMESTAMP (streams don't take timestamps without zone) in a session set to UTC. Results
-are appended to Parquet by run_once; production sinks use the same functions with a longer trigger.
+are appended to Parquet by run_once, windowed counts written whole by run_complete; production sinks use the same functions with a longer trigger.
 """
 
 from __future__ import annotations
@@ -31,6 +31,22 @@ def run_once(df: DataFrame, folder: str | None = None, mode: str = "append") ->
     return spark.read.schema(df.schema).parquet(f"{folder}/out")
 
 
+def run_complete(df: DataFrame) -> DataFrame:
+    """Counts of everything that is there now, also of windows that are still open: each batch writes the whole
+    result anew and the last one is read. Without appended rows the watermark drops nothing, so late rows count too."""
+    spark = df.sparkSession
+    folder = spark.sparkContext.getConf().get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="formsearch-stream-")
+    folder = f"{folder.rstrip('/')}/stream-{pd.Timestamp.now().value}"
+    done: list[str] = []
+
+    def write(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{folder}/out/v{number}")
+        done.append(f"{folder}/out/v{number}")
+
+    df.writeStream.foreachBatch(write).option("checkpointLocation", f"{folder}/state").outputMode("complete").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(df.schema).parquet(done[-1]) if done else spark.createDataFrame([], df.schema)
+
+
 def tumbling(events: DataFrame, width: str = "1 day", delay: str = "2 hours") -> DataFrame:
     return events.withWatermark("ts", delay).groupBy(F.window("ts", width), "event_type").agg(F.count("*").alias("n")).select(F.col("window.start").alias("start"), "event_type", "n")
 

@@ -116,9 +116,9 @@ def _partitioned(t: Tables) -> DataFrame:
 _op("op_sink_partitioned", _partitioned, "SELECT c_custkey FROM customer WHERE c_mktsegment = 'BUILDING'")
 
 # -- streams --------------------------------------------------------------------------------------
-_op("stream_tumbling", lambda t: V.run_once(V.tumbling(V.event_stream(t.spark, t.sf_dir))).select(F.date_format("start", "yyyy-MM-dd").alias("day"), "event_type", "n"))
-_op("stream_sliding", lambda t: V.run_once(V.sliding(V.event_stream(t.spark, t.sf_dir))).select(F.date_format("start", "yyyy-MM-dd HH").alias("start"), "event_type", "n"))
-_op("stream_session", lambda t: V.run_once(V.sessions(V.event_stream(t.spark, t.sf_dir))).select("user_id", "n"))
+_op("stream_tumbling", lambda t: V.run_complete(V.tumbling(V.event_stream(t.spark, t.sf_dir))).select(F.date_format("start", "yyyy-MM-dd").alias("day"), "event_type", "n"), "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, event_type, count(*) AS n FROM events GROUP BY 1, 2")
+_op("stream_sliding", lambda t: V.run_complete(V.sliding(V.event_stream(t.spark, t.sf_dir))).select(F.date_format("start", "yyyy-MM-dd HH").alias("start"), "event_type", "n"), "SELECT strftime(time_bucket(INTERVAL 12 HOUR, ts, TIMESTAMP '1970-01-01') - INTERVAL 12 HOUR * back, '%Y-%m-%d %H') AS start, event_type, count(*) AS n FROM events, (VALUES (0), (1)) v(back) GROUP BY 1, 2")
+_op("stream_session", lambda t: V.run_complete(V.sessions(V.event_stream(t.spark, t.sf_dir))).select("user_id", "n"), "WITH e AS (SELECT user_id, ts, CASE WHEN ts <= lag(ts) OVER u + INTERVAL 6 HOUR THEN 0 ELSE 1 END AS first FROM events WINDOW u AS (PARTITION BY user_id ORDER BY ts)), s AS (SELECT user_id, sum(first) OVER (PARTITION BY user_id ORDER BY ts) AS no FROM e) SELECT user_id, count(*) AS n FROM s GROUP BY user_id, no")
 _op("stream_dedup", lambda t: V.run_once(V.deduplicated(V.event_stream(t.spark, t.sf_dir))).select("event_id"), "SELECT event_id FROM events")
 _op("stream_enrich", lambda t: V.run_once(V.enriched(V.event_stream(t.spark, t.sf_dir), t["customer"])).select("event_id", "c_name"), "SELECT event_id, c_name FROM events LEFT JOIN customer ON user_id = c_custkey")
 _op("stream_standing_query", lambda t: V.run_once(V.standing_query(V.event_stream(t.spark, t.sf_dir), ["error", "purchase"])).select("user_id"), "SELECT user_id FROM events GROUP BY 1 HAVING bool_or(event_type = 'error') AND bool_or(event_type = 'purchase')")

@@ -105,6 +105,13 @@ def test_stream_maintains_view(spark, sf, tmp_path):
     assert got == want
 
 
+@pytest.mark.parametrize("name", ["stream_tumbling", "stream_sliding", "stream_session"])
+def test_windows_open_at_the_end_are_counted(spark, sf, duck, name):
+    got, want = contract.QUERIES[name](spark, sf).toPandas(), duck.sql(contract.ORACLE_SQL[name]).df()
+    assert got["n"].sum() == (2 if name == "stream_sliding" else 1) * spark.read.parquet(f"{sf}/events.parquet").count()
+    assert _norm(got) == _norm(want)
+
+
 def test_measures(spark, sf):
     assert len(subsets(list("abcde"))) == 31 and pruning_gain(4, 1) == 75
     s = summary(timed(lambda: spark.range(3), repeats=2, warm=True))
