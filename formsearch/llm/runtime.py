@@ -6,6 +6,7 @@ import os
 import sys
 import tempfile
 import uuid
+from collections.abc import Iterable
 from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
@@ -17,8 +18,15 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+#: Rows of an Arrow batch, where the session has Spark's own 10,000: texts are long, and a Python worker holds a batch whole.
+BATCH_ROWS = 1_000
+
+
 def ready(spark: SparkSession) -> None:
-    """Send this package to Python workers that could not import it by path."""
+    """Send this package to Python workers that could not import it by path, and set Arrow batches for long texts."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if spark.conf.get(key) == "10000":
+        spark.conf.set(key, str(BATCH_ROWS))
     root = os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
     paths = os.environ.get("PYTHONPATH", "").split(os.pathsep) + [os.getcwd()]
     if any(p and os.path.isdir(os.path.join(p, "formsearch")) for p in paths) or getattr(spark, "_formsearch_sent", False):
@@ -60,19 +68,46 @@ class Stage:
         out._stage_path = path
         return out
 
+    def put_bucketed(self, df: DataFrame, name: str, by: str, buckets: int) -> DataFrame:
+        """A table dealt to buckets by a column and sorted in them; joins on the column read it without a shuffle."""
+        self._n += 1
+        path, known = f"{self.root}/{name}-{self._n}", f"formsearch_{uuid.uuid4().hex}"
+        writer = df.write.format("parquet").option("path", path).option("compression", "zstd")
+        writer.bucketBy(buckets, by).sortBy(by).saveAsTable(known)
+        out = self.spark.table(known)
+        out._stage_path, out._stage_table = path, known
+        return out
+
     def drop(self, df: DataFrame) -> None:
-        path = getattr(df, "_stage_path", None)
+        path, known = getattr(df, "_stage_path", None), getattr(df, "_stage_table", None)
+        if known:
+            self.spark.sql(f"DROP TABLE IF EXISTS {known}")
         if path:
             hadoop = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
             hadoop.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(hadoop, True)
 
 
-def memo(name: str, limit: int) -> dict:
-    """A dict that lives as long as the Python worker; emptied when it holds `limit` entries (memory bound,
-    what was dropped is computed again)."""
-    kept = sys.__dict__.setdefault("_formsearch_memo", {}).setdefault(name, {})
-    if len(kept) > limit:
+class Memo(dict):
+    """What a worker remembers. Whoever adds entries says what they weigh; see memo()."""
+
+    weight = 0
+
+    def learn(self, entries: Iterable[tuple], weight: int) -> None:
+        self.update(entries)
+        self.weight += weight
+
+
+#: Bytes of an entry besides its own text: two objects and their place in the dict.
+ENTRY = 220
+
+
+def memo(name: str, limit_bytes: int | None = None) -> Memo:
+    """A dict that lives as long as the Python worker. Beyond `limit_bytes` it is emptied at the next call (what was
+    dropped is computed again), so it holds the limit and what one call adds at most."""
+    kept = sys.__dict__.setdefault("_formsearch_memo", {}).setdefault(name, Memo())
+    if limit_bytes is not None and kept.weight > limit_bytes:
         kept.clear()
+        kept.weight = 0
     return kept
 
 
@@ -91,3 +126,16 @@ def arrow_batch(spark: SparkSession, rows: int):
 def pick(df: DataFrame, *names: str) -> DataFrame:
     """Only the named columns, by exact name (extra or clashing columns do no harm)."""
     return df.select(*[F.col(f"`{n}`") for n in names])
+
+
+def unused(docs: DataFrame, base: str) -> str:
+    """A column name that docs doesn't have, in any case of letters."""
+    taken = {c.lower() for c in docs.columns}
+    while base.lower() in taken:
+        base = "_" + base
+    return base
+
+
+def text_key(text):
+    """Column that stands for a text: 128 bits of its sha256, so equal keys are equal texts."""
+    return F.unhex(F.substring(F.sha2(text, 256), 1, 32))

@@ -1,57 +1,29 @@
 """Token counts without token ids.
 
-A text is cut into *units*: a unit ends where a non-blank is followed by one blank x20 and a
-non-blank. Byte-level pre-tokenization never crosses such a place, so a text's count is the sum over its
-units. Units are counted once per distinct unit (per batch, and remembered by the worker), joined to the
-per-document frequencies by code, and summed; ids are never kept.
-
-Nulls count as empty texts (0 tokens). Rows come back one for one: repeated rows and ties stay, other
-columns are ignored, an empty table gives an empty result.
+A text is cut into pre-tokens. Of each run of texts the distinct pre-tokens form one table, in which a pre-token's
+pieces are counted once (and remembered by the worker, within a bound in bytes). The texts' own table holds how often
+each has each pre-token; joined by the pre-token's code and multiplied, it gives the sums. A count is the
+length of the vocabulary model's answer for one pre-token; no ids of a text are ever listed.
+
+Nulls count as empty texts (0 tokens). Special strings count as one token, as the library counts them. Rows come
+back one for one: repeated rows and ties stay, other columns are ignored, whatever their names, an empty table gives
+an empty result. Very long texts make a run of their own.
 """
 
 from __future__ import annotations
 
-import os
-import re
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .runtime import memo, pick
-
-_UNIT = re.compile(r"(?<=\S)(?= \S)")
-_BLANKS = [chr(c) for c in range(0x3001) if chr(c).isspace()]
-MEMO = 600_000
-
-
-def load(path: str):
-    kept = memo("tokenizers", 8)
-    if path not in kept:
-        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # a task has one core
-        from tokenizers import Tokenizer
-
-        tokenizer = Tokenizer.from_file(path)
-        tokenizer.no_padding()
-        tokenizer.no_truncation()
-        kept[path] = tokenizer
-    return kept[path]
+from .pretokens import byte_letters, load, specials
+from .runtime import ENTRY, memo, pick
 
-
-def units_of(text: str) -> list[str]:
-    return _UNIT.split(text) if text else []
-
-
-def chunks_of(text: str) -> tuple[str, list[str]]:
-    """The first unit, and the others without their leading blank. Where all blanks x20 stand alone, a plain
-    split finds the units; else the blanks' neighbours are looked at."""
-    if not any(b in text and (b + " " in text or " " + b in text) for b in _BLANKS):
-        head, *tail = text.split(" ")
-        return head, tail
-    head, *tail = _UNIT.split(text)
-    return head, [u[1:] for u in tail]
+MEMO_BYTES = 96 << 20
 
 
 def slices(texts: list[str], chars: int = 2_000_000) -> Iterator[tuple[int, int]]:
@@ -66,24 +38,39 @@ def slices(texts: list[str], chars: int = 2_000_000) -> Iterator[tuple[int, int]
         yield start, len(texts)
 
 
-def _learn(units: set[str], prefix: str, known: dict, path: str) -> None:
-    fresh, tokenizer = list(units), load(path)
-    for i in range(0, len(fresh), 20_000):
-        part = fresh[i : i + 20_000]
-        known.update(zip(part, map(len, tokenizer.encode_batch_fast([prefix + u for u in part], add_special_tokens=False)), strict=True))
+def _piece_counter(path: str):
+    """Pieces of one pre-token, by the vocabulary's model alone: a pre-token needs no normalising and no splitting."""
+    special, model = specials(path), load(path).model
+    letters = {b: c for c, b in byte_letters().items()}
+
+    def count(word: str) -> int:
+        if word in special.ids:
+            return 1
+        return len(model.tokenize(word.encode().decode("latin-1").translate(letters)))
+
+    return count
 
 
 def count_tokens(texts: list[str], path: str) -> np.ndarray:
     """Tokens of each text, special tokens neither added nor hidden."""
     out = np.zeros(len(texts), dtype=np.int64)
+    special, count = specials(path), _piece_counter(path)
     for at, stop in slices(texts):
-        parts = [chunks_of(t) for t in texts[at:stop]]
-        first, rest = memo(f"count first:{path}", 100_000), memo(f"count rest:{path}", MEMO)
-        _learn({f for f, _ in parts}.difference(first), "", first, path)
-        _learn(set().union(*[r for _, r in parts]).difference(rest), " ", rest, path)
-        count = rest.__getitem__
-        for i, (head, tail) in enumerate(parts, at):
-            out[i] = first[head] + sum(map(count, tail))
+        split = [special.pre_tokens(t) for t in texts[at:stop]]
+        total = sum(map(len, split))
+        if not total:
+            continue
+        distinct = list(set().union(*split))
+        number = dict(zip(distinct, range(len(distinct)), strict=True))
+        code = np.fromiter(map(number.__getitem__, chain.from_iterable(split)), dtype=np.int64, count=total)
+        known = memo(f"piece counts:{path}", MEMO_BYTES)
+        fresh = [w for w in distinct if w not in known]
+        known.learn(((w, count(w)) for w in fresh), sum(map(len, fresh)) + ENTRY * len(fresh))
+        pieces = np.fromiter(map(known.__getitem__, distinct), dtype=np.int64, count=len(distinct))
+        owner = np.repeat(np.arange(len(split)), [len(s) for s in split])
+        pair, frequency = np.unique(owner * len(distinct) + code, return_counts=True)
+        owner, code = np.divmod(pair, len(distinct))
+        out[at:stop] = np.bincount(owner, weights=frequency * pieces[code], minlength=len(split)).astype(np.int64)
     return out
 
 
