@@ -2,22 +2,24 @@
 
 Documents are dealt to shards in ascending doc_id order. A shard holds its ids as bit planes from the
 highest bit down; each plane is the order left by a stable split on the plane before. A rank directory (ones
-before every 512 bits) gives access, rank (count of an id before a place) and select (place of an id's n-th
-occurrence) from the compressed file itself.
+before every 512 bits) serves access, rank (count of an id before a place) and select (place of an id's n-th
+occurrence): access and rank walk the planes downwards, select finds the id's run on the lowest plane and walks back up
+by the planes' own selects.
 
-File format, little endian: magic "WMX1", u32 planes, u64 length n, u64 documents d, then d doc ids (i64),
-d lengths (u64), then for each plane u64 zeros, the packed bits (8 bytes aligned) and the u32 directory of
-ones before each block of 512 bits; the whole zstd-compressed. Files are the `body` values of a Parquet
-table (shard, seq, body), since only Spark's writers reach every store; `export` copies them to single files.
+File format, little endian: magic "WMX2", u32 length of the head, the head (zstd), then the blocks. The head has u32 planes,
+u64 length n, u64 documents d, d doc ids (i64), d lengths (u64), then for each plane u64 zeros, u32 directory entries,
+the directory (u32), u32 blocks and their compressed sizes (u32). A block is 65,536 bytes of a plane's bits, compressed on its own, so a
+query reads the head and the blocks it meets (`bytes_read` tells how much that was), not the file. Files are the `body`
+values of a Parquet table (shard, seq, body), since only Spark's writers reach every store; `export` copies them to
+single files. `wordbook.encode_texts` makes the ids.
 
 Null texts are empty: only the end id. Documents without doc_id come first, in one order with the rest. Rows
-with equal doc_id follow each other in any order; each has its own entry. A shard closes at `shard_ids` ids, so
-memory is bounded whatever repeats. An empty table gives no shards.
+with equal doc_id follow each other in any order; each has its own entry. A shard closes when a run of texts (about
+2,000,000 characters, or one longer text) brings it to `shard_ids` ids, so memory is bounded whatever repeats. An empty table gives no shards. Other columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
 
-import re
 import struct
 import zlib
 from collections.abc import Iterator
@@ -28,151 +30,185 @@ import zstandard
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .runtime import Stage, arrow_batch, memo, pick
-from .tokens import load, slices
+from .runtime import Stage, arrow_batch, pick
+from .tokens import slices
+from .wordbook import encode_texts
 
 BLOCK = 512
-MAGIC = b"WMX1"
+STORED = 1 << 16  # bytes of a plane compressed together
+MAGIC = b"WMX2"
+
+
+class Plane:
+    """The bits of one plane. Stored blocks are decompressed when a query first meets them."""
+
+    def __init__(self, zeros: int, ones: np.ndarray, blocks: list):
+        self.zeros, self.ones, self.blocks = zeros, ones, blocks
+        self.read = 0  # compressed bytes of the blocks met so far
+
+    @staticmethod
+    def of(bits: np.ndarray) -> Plane:
+        packed = np.packbits(bits, bitorder="little")
+        packed = np.concatenate([packed, np.zeros(-len(packed) % (BLOCK // 8), dtype=np.uint8)])
+        counts = np.bitwise_count(packed.view(np.uint64)).reshape(-1, BLOCK // 64).sum(1)
+        ones = np.concatenate([[0], np.cumsum(counts)]).astype(np.uint32)
+        return Plane(int(len(bits) - ones[-1]), ones, [packed[i : i + STORED] for i in range(0, len(packed), STORED)])
+
+    def _stored(self, no: int) -> np.ndarray:
+        if isinstance(self.blocks[no], bytes):
+            self.read += len(self.blocks[no])
+            self.blocks[no] = np.frombuffer(zstandard.ZstdDecompressor().decompress(self.blocks[no]), dtype=np.uint8)
+        return self.blocks[no]
+
+    def packed(self) -> np.ndarray:
+        parts = [self._stored(i) for i in range(len(self.blocks))]
+        return np.concatenate(parts) if parts else np.empty(0, dtype=np.uint8)
+
+    def _block(self, no: int) -> np.ndarray:
+        """The bits of one block of the directory."""
+        at = no * (BLOCK // 8)
+        return np.unpackbits(self._stored(at // STORED)[at % STORED : at % STORED + BLOCK // 8], bitorder="little")
+
+    def bit(self, at: int) -> int:
+        return int(self._block(at // BLOCK)[at % BLOCK])
+
+    def rank1(self, at: int) -> int:
+        """Ones before a place."""
+        no, rest = divmod(at, BLOCK)
+        return int(self.ones[no]) + (int(self._block(no)[:rest].sum()) if rest else 0)
+
+    def select(self, bit: int, nth: int) -> int:
+        """Place of the nth one (bit 1) or zero (bit 0), counted from 0; it must be there."""
+        if bit:
+            no = int(np.searchsorted(self.ones, nth, side="right")) - 1
+            return no * BLOCK + int(np.flatnonzero(self._block(no))[nth - int(self.ones[no])])
+        before = np.arange(len(self.ones), dtype=np.int64) * BLOCK - self.ones
+        no = int(np.searchsorted(before, nth, side="right")) - 1
+        return no * BLOCK + int(np.flatnonzero(self._block(no) == 0)[nth - int(before[no])])
 
 
 class WaveletMatrix:
     """Bit planes with rank and select over a sequence of ids."""
 
-    def __init__(self, n: int, zeros: list[int], planes: list[np.ndarray], ones: list[np.ndarray], doc_ids: np.ndarray, lengths: np.ndarray):
-        self.n, self.zeros, self.planes, self.ones, self.doc_ids, self.lengths = n, zeros, planes, ones, doc_ids, lengths
+    def __init__(self, n: int, planes: list[Plane], doc_ids: np.ndarray, lengths: np.ndarray, head_size: int = 0):
+        self.n, self.planes, self.doc_ids, self.lengths, self.head_size = n, planes, doc_ids, lengths, head_size
 
     @staticmethod
     def build(ids: np.ndarray, doc_ids: np.ndarray, lengths: np.ndarray) -> WaveletMatrix:
         depth = max(1, int(ids.max(initial=0)).bit_length())
         level = ids.astype(np.uint16 if depth <= 16 else np.uint32)
-        zeros, planes, ones = [], [], []
+        planes = []
         for bit in range(depth - 1, -1, -1):
-            b = (level >> bit & 1).astype(bool)
-            packed = np.packbits(b, bitorder="little")
-            pad = -len(packed) % 64
-            packed = np.concatenate([packed, np.zeros(pad, dtype=np.uint8)])
-            counts = np.bitwise_count(packed.view(np.uint64)).reshape(-1, BLOCK // 64).sum(1)
-            ones.append(np.concatenate([[0], np.cumsum(counts)]).astype(np.uint32))
-            planes.append(packed)
-            zeros.append(int(len(b) - b.sum()))
-            level = np.concatenate([level[~b], level[b]])
-        return WaveletMatrix(len(ids), zeros, planes, ones, np.asarray(doc_ids, dtype=np.int64), np.asarray(lengths, dtype=np.uint64))
+            b = (level & level.dtype.type(1 << bit)) != 0
+            planes.append(Plane.of(b))
+            level = np.concatenate([np.compress(~b, level), np.compress(b, level)])
+        return WaveletMatrix(len(ids), planes, np.asarray(doc_ids, dtype=np.int64), np.asarray(lengths, dtype=np.uint64))
 
     # -- queries ---------------------------------------------------------------------------------
-    def _bit(self, plane: int, at: int) -> int:
-        return int(self.planes[plane][at >> 3]) >> (at & 7) & 1
-
-    def _rank1(self, plane: int, at: int) -> int:
-        block = at // BLOCK
-        part = self.planes[plane][block * (BLOCK // 8) : (at + 7) // 8]
-        bits = np.unpackbits(part, bitorder="little")[: at - block * BLOCK]
-        return int(self.ones[plane][block]) + int(bits.sum())
+    @property
+    def bytes_read(self) -> int:
+        """Compressed bytes that were needed so far, of a matrix that was loaded."""
+        return self.head_size + sum(p.read for p in self.planes)
 
     def access(self, at: int) -> int:
         """The id at a place."""
         value = 0
-        for plane, zeros in enumerate(self.zeros):
-            bit = self._bit(plane, at)
-            ones = self._rank1(plane, at)
+        for plane in self.planes:
+            bit, ones = plane.bit(at), plane.rank1(at)
             value = value << 1 | bit
-            at = zeros + ones if bit else at - ones
+            at = plane.zeros + ones if bit else at - ones
         return value
 
-    def rank(self, token: int, at: int) -> int:
-        """Occurrences of an id before a place."""
-        depth, start = len(self.zeros), 0
-        if token >> depth:
-            return 0
-        for plane, zeros in enumerate(self.zeros):
-            a, b = self._rank1(plane, start), self._rank1(plane, at)
-            if token >> (depth - 1 - plane) & 1:
-                start, at = zeros + a, zeros + b
+    def _run(self, token: int, at: int) -> tuple[int, int]:
+        """Where the id's run starts below the lowest plane, and where those before `at` end."""
+        depth, start = len(self.planes), 0
+        if token < 0 or token >> depth:
+            return 0, 0
+        for level, plane in enumerate(self.planes):
+            a, b = plane.rank1(start), plane.rank1(at)
+            if token >> (depth - 1 - level) & 1:
+                start, at = plane.zeros + a, plane.zeros + b
             else:
                 start, at = start - a, at - b
-        return at - start
+        return start, at
+
+    def rank(self, token: int, at: int) -> int:
+        """Occurrences of an id before a place."""
+        start, end = self._run(token, at)
+        return end - start
 
     def select(self, token: int, nth: int) -> int:
         """Place of the nth occurrence (from 0) of an id; -1 if there are fewer."""
-        if nth < 0 or nth >= self.rank(token, self.n):
+        start, end = self._run(token, self.n)
+        if nth < 0 or nth >= end - start:
             return -1
-        low, high = 0, self.n - 1
-        while low < high:  # least place with nth + 1 occurrences up to it
-            mid = (low + high) // 2
-            if self.rank(token, mid + 1) > nth:
-                high = mid
-            else:
-                low = mid + 1
-        return low
+        at = start + nth
+        for level in range(len(self.planes) - 1, -1, -1):
+            plane, bit = self.planes[level], token >> (len(self.planes) - 1 - level) & 1
+            at = plane.select(bit, at - plane.zeros if bit else at)
+        return at
 
     def ids(self) -> np.ndarray:
         """All ids in order: the splits undone from the lowest plane up."""
-        dtype = np.uint16 if len(self.zeros) <= 16 else np.uint32
+        dtype = np.uint16 if len(self.planes) <= 16 else np.uint32
         level = np.zeros(self.n, dtype=dtype)
-        for plane in range(len(self.zeros) - 1, -1, -1):
-            b = np.unpackbits(self.planes[plane], bitorder="little")[: self.n].astype(bool)
-            bit = dtype(1 << (len(self.zeros) - 1 - plane))
+        for bit, plane in enumerate(reversed(self.planes)):
+            b = np.unpackbits(plane.packed(), bitorder="little")[: self.n].view(bool)
             up = np.empty(self.n, dtype=dtype)
-            up[~b] = level[: self.zeros[plane]]
-            up[b] = level[self.zeros[plane] :] | bit
+            up[np.flatnonzero(~b)] = level[: plane.zeros]
+            up[np.flatnonzero(b)] = level[plane.zeros :] | dtype(1 << bit)
             level = up
         return level.astype(np.uint32)
 
     # -- file format -----------------------------------------------------------------------------
     def dumps(self) -> bytes:
-        parts = [MAGIC, struct.pack("<IQQ", len(self.zeros), self.n, len(self.doc_ids)), self.doc_ids.astype("<i8").tobytes(), self.lengths.astype("<u8").tobytes()]
-        for zeros, packed, ones in zip(self.zeros, self.planes, self.ones, strict=True):
-            parts += [struct.pack("<QQQ", zeros, len(packed), len(ones)), packed.tobytes(), ones.astype("<u4").tobytes()]
-        return zstandard.ZstdCompressor(level=1).compress(b"".join(parts))
+        press = zstandard.ZstdCompressor(level=1)
+        head = [struct.pack("<IQQ", len(self.planes), self.n, len(self.doc_ids)), self.doc_ids.astype("<i8").tobytes(), self.lengths.astype("<u8").tobytes()]
+        body = []
+        for plane in self.planes:
+            blocks = [press.compress(plane._stored(i).tobytes()) for i in range(len(plane.blocks))]
+            body += blocks
+            sizes = np.array([len(x) for x in blocks], dtype="<u4")
+            head += [struct.pack("<QI", plane.zeros, len(plane.ones)), plane.ones.astype("<u4").tobytes(), struct.pack("<I", len(sizes)), sizes.tobytes()]
+        packed = press.compress(b"".join(head))
+        return b"".join([MAGIC, struct.pack("<I", len(packed)), packed, *body])
 
     @staticmethod
     def loads(body: bytes) -> WaveletMatrix:
-        raw = zstandard.ZstdDecompressor().decompress(body)
-        if raw[:4] != MAGIC:
+        if body[:4] != MAGIC:
             raise ValueError("not a wavelet matrix file")
-        depth, n, d = struct.unpack_from("<IQQ", raw, 4)
-        at = 24
-        doc_ids = np.frombuffer(raw, "<i8", d, at)
-        lengths = np.frombuffer(raw, "<u8", d, at + 8 * d)
+        (size,) = struct.unpack_from("<I", body, 4)
+        head, place = zstandard.ZstdDecompressor().decompress(body[8 : 8 + size]), 8 + size
+        depth, n, d = struct.unpack_from("<IQQ", head)
+        at = 20
+        doc_ids, lengths = np.frombuffer(head, "<i8", d, at), np.frombuffer(head, "<u8", d, at + 8 * d)
         at += 16 * d
-        zeros, planes, ones = [], [], []
+        planes = []
         for _ in range(depth):
-            z, bits, marks = struct.unpack_from("<QQQ", raw, at)
-            at += 24
-            zeros.append(z)
-            planes.append(np.frombuffer(raw, np.uint8, bits, at))
-            ones.append(np.frombuffer(raw, "<u4", marks, at + bits))
-            at += bits + 4 * marks
-        return WaveletMatrix(n, zeros, planes, ones, doc_ids, lengths)
-
-
-#: str.split() and Python's \s count these as blanks, the vocabulary's pattern doesn't: they have ids.
-_SEPARATORS = "\x1c\x1d\x1e\x1f"
-_WORD = re.compile(r"[\S\x1c-\x1f]+")
-
-
-def words_of(text: str) -> list[str]:
-    """Pieces between the vocabulary's blanks."""
-    return _WORD.findall(text) if any(c in text for c in _SEPARATORS) else text.split()
-
-
-def encode_words(texts: list[str], path: str, end_id: int) -> list[np.ndarray]:
-    """Ids of each text, with the end id. The vocabulary's blanks part words and give no ids, so each distinct word is
-    encoded once and remembered."""
-    out = []
-    for at, stop in slices(texts, 1_000_000):
-        split = [words_of(t) for t in texts[at:stop]]
-        known = memo(f"ids:{path}", 600_000)
-        fresh = list(set().union(*split).difference(known))
-        tokenizer = load(path)
-        for i in range(0, len(fresh), 20_000):
-            part = fresh[i : i + 20_000]
-            known.update((w, np.array(e.ids, dtype="<u4").tobytes()) for w, e in zip(part, tokenizer.encode_batch_fast(part, add_special_tokens=False), strict=True))
-        end = struct.pack("<I", end_id)
-        out += [np.frombuffer(b"".join([*map(known.__getitem__, words), end]), dtype="<u4") for words in split]
-    return out
+            zeros, marks = struct.unpack_from("<QI", head, at)
+            ones = np.frombuffer(head, "<u4", marks, at + 12)
+            at += 12 + 4 * marks
+            (count,) = struct.unpack_from("<I", head, at)
+            sizes = np.frombuffer(head, "<u4", count, at + 4)
+            at += 4 + 4 * count
+            blocks = []
+            for s in sizes.tolist():
+                blocks.append(body[place : place + s])
+                place += s
+            planes.append(Plane(zeros, ones, blocks))
+        return WaveletMatrix(n, planes, doc_ids, lengths, 8 + size)
 
 
 NO_ID = -(1 << 63)
+#: Bytes of the table (as its files tell them) for one range of documents.
+RANGE_BYTES = 64 << 20
+
+
+def _ranges(docs: DataFrame) -> int:
+    """Ranges in proportion to the table's bytes, so that a range stays of one size whatever the table's."""
+    told = int(str(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    least = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return max(least, min(told // RANGE_BYTES, 1_000_000))
 
 
 def write_shards(docs: DataFrame, tokenizer_path: str, *, end_id: int = 1, shard_ids: int = 2_000_000, partitions: int | None = None) -> DataFrame:
@@ -181,31 +217,32 @@ def write_shards(docs: DataFrame, tokenizer_path: str, *, end_id: int = 1, shard
     stage = Stage(spark, "wavelet")
     key = F.coalesce(F.col("doc_id").cast("long"), F.lit(NO_ID))
     narrow = pick(docs, "doc_id", "text").select(key.alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    parts = partitions or int(spark.conf.get("spark.sql.shuffle.partitions"))
+    parts = partitions or _ranges(docs)
     ordered = narrow.repartitionByRange(parts, "doc_id").sortWithinPartitions("doc_id").withColumn("shard", F.spark_partition_id())
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        seq, held, ids, doc_ids, shard = 0, 0, [], [], 0
+        seq, held, ids, lengths, doc_ids, shard = 0, 0, [], [], [], 0
 
         def close() -> pd.DataFrame:
-            matrix = WaveletMatrix.build(np.concatenate(ids), np.array(doc_ids), np.array([len(x) for x in ids]))
+            matrix = WaveletMatrix.build(np.concatenate(ids), np.concatenate(doc_ids), np.concatenate(lengths))
             return pd.DataFrame({"shard": [shard], "seq": [seq], "n_ids": [held], "body": [matrix.dumps()]})
 
         for b in batches:
             shard = int(b["shard"].iloc[0]) if len(b) else shard
-            texts = list(b["text"])
-            for at in range(0, len(texts), 200):
-                for doc_id, got in zip(b["doc_id"].iloc[at : at + 200], encode_words(texts[at : at + 200], tokenizer_path, end_id), strict=True):
-                    ids.append(got)
-                    doc_ids.append(doc_id)
-                    held += len(got)
-                    if held >= shard_ids:
-                        yield close()
-                        seq, held, ids, doc_ids = seq + 1, 0, [], []
+            texts, own = list(b["text"]), b["doc_id"].to_numpy(dtype=np.int64)
+            for at, stop in slices(texts, 2_000_000):
+                got, count = encode_texts(texts[at:stop], tokenizer_path, end_id)
+                ids.append(got)
+                lengths.append(count)
+                doc_ids.append(own[at:stop])
+                held += len(got)
+                if held >= shard_ids:
+                    yield close()
+                    seq, held, ids, lengths, doc_ids = seq + 1, 0, [], [], []
         if ids:
             yield close()
 
-    with arrow_batch(spark, 1_000):
+    with arrow_batch(spark, 1_000):  # put() runs the plan here
         return stage.put(ordered.mapInPandas(run, "shard int, seq int, n_ids long, body binary"), "shards")
 
 
@@ -230,8 +267,8 @@ def read_documents(shards: DataFrame) -> DataFrame:
                 crc = [zlib.crc32(ids[s:e].tobytes()) for s, e in zip(begins, ends, strict=True)]
                 yield pd.DataFrame({"shard": shard, "seq": seq, "doc_id": matrix.doc_ids, "begin": begins, "n_tokens": ends - begins, "ids_crc32": crc})
 
-    with arrow_batch(shards.sparkSession, 2):
-        found = shards.select("shard", "seq", "body").mapInPandas(run, "shard int, seq int, doc_id long, begin long, n_tokens long, ids_crc32 long")
+    # A scan partition has maxPartitionBytes of files at most, or one row group; so has a batch.
+    found = shards.select("shard", "seq", "body").mapInPandas(run, "shard int, seq int, doc_id long, begin long, n_tokens long, ids_crc32 long")
     out = found.join(starts, ["shard", "seq"])
     return out.select(F.when(F.col("doc_id") != NO_ID, F.col("doc_id")).alias("doc_id"), (F.col("first") + F.col("begin")).alias("start"), "n_tokens", "ids_crc32")
 
