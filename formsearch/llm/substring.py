@@ -1,28 +1,33 @@
 """Repeated passages: a log-structured index of window fingerprints, then exact windows.
 
-A window is `width` consecutive words. Each window has an anchor: the least hash among its inner runs of
-`GRAM` words, so equal windows have equal anchors, and a text has far fewer anchors than windows. The index
-keeps anchors in immutable runs, sorted by fingerprint:
+A window is `width` consecutive words. Its fingerprint is its anchor: the least hash among its inner runs of
+`GRAM` words, so equal windows have equal fingerprints, and a text has far fewer of them than windows. The index
+keeps fingerprints in immutable runs, dealt to buckets by fingerprint and sorted in them:
 
-* `append(batch)` merge-joins the batch's anchors with the runs and returns those seen before or twice in
-  the batch, then writes the batch as a new run;
-* when more than `fan` runs lie there, `compact()` merges them into one.
+* `append(batch)` merge-joins the batch's fingerprints with the runs and returns those seen before or twice in
+  the batch, then writes the batch as a new run. Only the batch is shuffled: runs are read bucket by bucket where they lie;
+* when more than `fan` runs lie there, `compact()` merges them into one, also bucket by bucket.
 
-Repeated anchors only nominate windows. The nominated windows' own hashes are compared next, and a word is
-removed if a window that covers it starts at two places. Equal texts need no windows: if they are long enough
-for one, all their words go.
+Repeated fingerprints only nominate windows. These are verified on their words: each nominated window is spelled out
+and its 128-bit cryptographic digest compared, and a word is removed if a window that covers it starts at two places.
+Texts are told apart by 128 bits of their sha256. Equal texts need no windows: if they are long enough for one, all
+their words go.
 
-Hot passages are pre-aggregated before each shuffle (an anchor or window is one row a task, whatever
-its number of copies), and joins are left free for Spark to split skewed keys. Nothing is sampled or capped.
+`substring_dedup` and `without_repeats` judge a whole table; `repeats_of_batch` judges a new batch against what the index has seen.
+
+Hot passages are pre-aggregated before each shuffle (a fingerprint or window is one row a task, whatever
+its number of copies); where places are joined to them, the other side is a written table, so that Spark splits hot keys.
+Nothing is sampled or capped.
 
 Null or wordless texts: 0 words, nothing removed, sha256 of nothing. Texts shorter than a window stay whole.
-Repeated rows are copies of each other. Rows without doc_id are judged like others.
+Repeated rows are copies of each other. Rows without doc_id are judged like others. Other columns are ignored (or
+handed on by `without_repeats`), whatever their names. An empty table gives an empty result.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
-from hashlib import sha256
+from hashlib import blake2b, sha256
 
 import numpy as np
 import pandas as pd
@@ -31,14 +36,14 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import textvec as V
-from .runtime import Stage, arrow_batch, pick
+from .runtime import Stage, arrow_batch, pick, text_key, unused
 
 GRAM = 16
 
 
-def _place(key: int, at: np.ndarray) -> np.ndarray:
+def _place(key: bytes, at: np.ndarray) -> np.ndarray:
     """A number for a place: text key and word position mixed."""
-    return V.mix(V.mix(at.astype(np.uint64) + np.uint64(1)) ^ np.uint64(key & (2**64 - 1)))
+    return V.mix(V.mix(at.astype(np.uint64) + np.uint64(1)) ^ np.uint64(int.from_bytes(key[:8], "little")))
 
 
 def anchors(words: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -57,15 +62,16 @@ def _words(text: str) -> np.ndarray:
 
 
 def _keys(texts: DataFrame) -> DataFrame:
-    """text plus key: a 64-bit digest of it."""
-    return texts.withColumn("key", F.xxhash64("text", F.octet_length("text")))
+    """text (as a string, not null) and its key."""
+    return texts.select(F.col("`text`").cast("string").alias("text")).where("text IS NOT NULL").withColumn("key", text_key(F.col("text")))
 
 
 class FingerprintIndex:
-    """Anchors of all texts so far. Runs are Parquet tables (fp, again) sorted by fp; again: seen at two places."""
+    """Fingerprints of all texts so far. Runs are bucketed tables (fp, again), sorted by fp; again: seen at two places."""
 
-    def __init__(self, spark: SparkSession, *, width: int = 35, fan: int = 2):
+    def __init__(self, spark: SparkSession, *, width: int = 35, fan: int = 2, buckets: int | None = None):
         self.spark, self.width, self.fan = spark, width, fan
+        self.buckets = buckets or int(spark.conf.get("spark.sql.shuffle.partitions"))
         self.stage = Stage(spark, "windows")
         self.runs: list[DataFrame] = []
         self.scratch: list[DataFrame] = []
@@ -74,7 +80,7 @@ class FingerprintIndex:
         width = self.width
 
         def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-            done: set[int] = set()
+            done: set[bytes] = set()
             for b in batches:
                 fps, places = [], []
                 for text, key in zip(b["text"], b["key"], strict=True):
@@ -98,11 +104,11 @@ class FingerprintIndex:
         return found.groupBy("fp").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi")).select("fp", (F.col("lo") != F.col("hi")).alias("again"))
 
     def append(self, texts: DataFrame) -> DataFrame:
-        """Index a batch (columns text and key, texts not null). Returns the batch's repeated anchors (fp)."""
+        """Index a batch (columns text and key, texts not null). Returns the batch's repeated fingerprints (fp)."""
         batch = self._first_pass(texts)
         for older in self.runs:
-            batch = batch.join(older.select("fp", F.lit(True).alias("known")), "fp", "left").select("fp", (F.col("again") | F.coalesce("known", F.lit(False))).alias("again"))
-        run = self.stage.put(batch.sortWithinPartitions("fp"), "run")
+            batch = batch.join(older.select("fp", F.lit(True).alias("known")).hint("merge"), "fp", "left").select("fp", (F.col("again") | F.coalesce("known", F.lit(False))).alias("again"))
+        run = self.stage.put_bucketed(batch, "run", "fp", self.buckets)
         self.runs.append(run)
         hits = self.stage.put(run.where("again").select("fp"), "hits")  # outlives the run
         self.scratch.append(hits)
@@ -111,14 +117,14 @@ class FingerprintIndex:
         return hits
 
     def compact(self) -> None:
-        """Merge all runs into one sorted run."""
+        """Merge all runs into one sorted run: equal buckets of two runs are joined in place, nothing is shuffled."""
         if len(self.runs) < 2:
             return
-        merged = self.runs[0]
+        merged, both = self.runs[0], F.coalesce("again", F.lit(False)) | F.coalesce("more", F.lit(False))
         for other in self.runs[1:]:
-            merged = merged.unionByName(other)
-        whole = merged.groupBy("fp").agg((F.max("again") | (F.count("*") > 1)).alias("again"))
-        old, self.runs = self.runs, [self.stage.put(whole.sortWithinPartitions("fp"), "run")]
+            other = other.select("fp", F.col("again").alias("more")).hint("merge")
+            merged = merged.join(other, "fp", "full").select("fp", (both | (F.col("again").isNotNull() & F.col("more").isNotNull())).alias("again"))
+        old, self.runs = self.runs, [self.stage.put_bucketed(merged, "run", "fp", self.buckets)]
         for run in old:
             self.stage.drop(run)
 
@@ -129,21 +135,21 @@ class FingerprintIndex:
         self.runs, self.scratch = [], []
 
     def repeated(self) -> DataFrame:
-        """Anchors seen at two places or more, over all runs."""
+        """Fingerprints seen at two places or more, over all runs."""
         if len(self.runs) == 1:
             return self.runs[0].where("again").select("fp")
         # A later run marks what it shares with earlier ones, so the marked rows are all there are.
-        merged = self.runs[0]
-        for other in self.runs[1:]:
-            merged = merged.unionByName(other)
-        return merged.where("again").select("fp").distinct()
+        marked = [run.where("again").select("fp") for run in self.runs]
+        for other in marked[1:]:
+            marked[0] = marked[0].join(other, "fp", "full")
+        return marked[0]
 
 
 def _occurrences(texts: DataFrame, width: int) -> DataFrame:
     """fp, key, at: places of anchors in the texts, one copy of a text a task."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        done: set[int] = set()
+        done: set[bytes] = set()
         for b in batches:
             out = []
             for text, key in zip(b["text"], b["key"], strict=True):
@@ -154,18 +160,18 @@ def _occurrences(texts: DataFrame, width: int) -> DataFrame:
                 if len(words) >= width:
                     x, _, chosen = anchors(words, width)
                     at = np.flatnonzero(chosen)
-                    out.append(pd.DataFrame({"fp": x[at].view(np.int64), "key": key, "at": at.astype(np.int32)}))
+                    out.append(pd.DataFrame({"fp": x[at].view(np.int64), "key": [key] * len(at), "at": at.astype(np.int32)}))
             if out:
                 yield pd.concat(out, ignore_index=True)
 
-    return texts.select("text", "key").mapInPandas(run, "fp long, key long, at int")
+    return texts.select("text", "key").mapInPandas(run, "fp long, key binary, at int")
 
 
 def _packed(texts: DataFrame, *, once: bool) -> DataFrame:
     """key, body: zstd of the text, so that a shuffle of texts stays small."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        done: set[int] = set()
+        done: set[bytes] = set()
         press = zstandard.ZstdCompressor(level=3)
         for b in batches:
             if once:
@@ -173,54 +179,80 @@ def _packed(texts: DataFrame, *, once: bool) -> DataFrame:
                 b = b[fresh]
             yield pd.DataFrame({"key": b["key"], "body": [press.compress(t.encode("utf-8", "surrogatepass")) for t in b["text"]]})
 
-    return texts.select("text", "key").mapInPandas(run, "key long, body binary")
+    return texts.select("text", "key").mapInPandas(run, "key binary, body binary")
 
 
 def _text_of(body: bytes) -> bytes:
     return zstandard.ZstdDecompressor().decompressobj().decompress(body)
 
 
+def _spelled(words: list[bytes], starts: np.ndarray, width: int) -> list[bytes]:
+    """Digest of each window's words, joined by one blank."""
+    whole, sizes = b" ".join(words), np.array([len(w) + 1 for w in words])
+    ends = np.cumsum(sizes)
+    begins = ends - sizes
+    return [blake2b(whole[a:b], digest_size=16).digest() for a, b in zip(begins[starts].tolist(), (ends[starts + width - 1] - 1).tolist(), strict=True)]
+
+
 def _nominated(width: int):
-    """Windows whose anchor is repeated: one row an anchor with the hashes of its windows."""
+    """Windows with a repeated fingerprint: one row a run of neighbouring windows, with their digests."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
             for at in range(0, len(b), 200):
                 out = []
                 for key, body, places in zip(*(b[c].iloc[at : at + 200] for c in ("key", "body", "places")), strict=True):
-                    words = V.words_of(_text_of(body))
-                    x, least, _ = anchors(words, width)
+                    text = _text_of(body)
+                    x, least, _ = anchors(V.words_of(text), width)
                     hot = np.full(len(x), np.iinfo(np.uint64).max, dtype=np.uint64)
                     where = np.asarray(places, dtype=np.int64)
                     hot[where] = x[where]
                     start = np.flatnonzero(V.sliding(hot, len(x) - len(least) + 1, np.minimum) == least)
                     if len(start):
-                        # Runs of windows with one anchor become one row.
-                        fp = least[start]
-                        cut = np.flatnonzero(np.concatenate([[True], (fp[1:] != fp[:-1]) | (np.diff(start) != 1)]))
-                        hashes = V.shingles(words, width)[start].view(np.int64)
-                        out.append(pd.DataFrame({"fp": fp[cut].view(np.int64), "key": key, "at": start[cut].astype(np.int32), "windows": np.split(hashes, cut[1:])}))
+                        cut = np.flatnonzero(np.concatenate([[True], np.diff(start) != 1]))
+                        digests = _spelled(_split(text), start, width)
+                        stops = [*cut[1:].tolist(), len(start)]
+                        out.append(pd.DataFrame({"key": [key] * len(cut), "at": start[cut].astype(np.int32), "windows": [digests[a:b] for a, b in zip(cut.tolist(), stops, strict=True)]}))
                 if out:
                     yield pd.concat(out, ignore_index=True)
 
     return run
 
 
-def repeated_windows(texts: DataFrame, index: FingerprintIndex) -> DataFrame:
-    """key, starts: starts of the windows of each text that also start elsewhere (other text or place)."""
+def repeated_windows(texts: DataFrame, hits: DataFrame, index: FingerprintIndex) -> DataFrame:
+    """key, starts: starts of the windows of each text that also start elsewhere (other text or place). hits: a
+    written table of the fingerprints that can repeat."""
     width, stage = index.width, index.stage
-    hits = _occurrences(texts, width).join(index.repeated(), "fp")
-    per_text = hits.groupBy("key").agg(F.collect_set("at").alias("places"))  # bounded by one text
-    rows = per_text.join(_packed(texts, once=True), "key").mapInPandas(_nominated(width), "fp long, key long, at int, windows array<long>")
+    found = _occurrences(texts, width).join(hits, "fp")
+    per_text = found.groupBy("key").agg(F.collect_set("at").alias("places"))  # bounded by one text
+    rows = per_text.join(_packed(texts, once=True), "key").mapInPandas(_nominated(width), "key binary, at int, windows array<binary>")
     rows = stage.put(rows, "nominated")
-    index.scratch.append(rows)
     flat = rows.select("key", "at", F.posexplode("windows").alias("i", "window"))
     place = F.xxhash64("key", F.col("at") + F.col("i"))
     twice = flat.select("window", place.alias("place")).groupBy("window").agg(F.min("place").alias("lo"), F.max("place").alias("hi")).where("lo <> hi").select("window")
+    twice = stage.put(twice, "twice")  # a table of its own, so that Spark splits hot windows in the join
+    index.scratch += [rows, twice]
     again = flat.join(twice, "window").select("key", (F.col("at") + F.col("i")).alias("start"))
     return again.groupBy("key").agg(F.collect_set("start").alias("starts"))  # bounded by one text
 
 
+def repeats_of_batch(batch: DataFrame, history: DataFrame, index: FingerprintIndex) -> DataFrame:
+    """Appends a batch (with a column text) to an index that has seen `history`, and returns key, starts: the windows of
+    each text of the batch that start elsewhere, in the history or in the batch. key: text_key of the text. Texts that the
+    history has already give nothing new to compare with; their windows count as repeated all the same.
+
+    Where the index knows no fingerprint of the batch, the history isn't read."""
+    new, old = _keys(batch), _keys(history)
+    with arrow_batch(batch.sparkSession, 1_000):
+        hits = index.append(new)
+        if hits.isEmpty():
+            return batch.sparkSession.createDataFrame([], "key binary, starts array<int>")
+        # A text of the history is another place than the same text in the batch.
+        marked = old.select("text", F.concat(F.col("key"), F.lit(b"h")).alias("key"))
+        found = repeated_windows(new.unionByName(marked), hits, index)
+        return index.stage.put(found.where(F.length("key") == 16), "of-batch")
+
+
 def _spans(starts, width: int, n: int) -> np.ndarray:
     """Mask of the words that stay."""
     edge = np.zeros(n + 1, dtype=np.int64)
@@ -242,25 +274,27 @@ def _split(text: bytes) -> list[bytes]:
     return text.split()  # bytes: blanks are x20 and x09 to x0D, as in textvec
 
 
-def _with_starts(docs: DataFrame, *, width: int, batches: int) -> tuple[DataFrame, DataFrame, FingerprintIndex]:
-    """(all rows with key, n_words and a flag for equal texts, starts by key, index)."""
-    spark = docs.sparkSession
-    index = FingerprintIndex(spark, width=width)
-    texts = _keys(docs.where(F.col("text").isNotNull()))
-    with arrow_batch(spark, 1_000):
+def _starts(texts: DataFrame, stage: Stage, *, width: int, batches: int) -> DataFrame:
+    """Starts of repeated windows by key, as a written table; the texts go through an index in so many batches."""
+    index = FingerprintIndex(texts.sparkSession, width=width)
+    with arrow_batch(texts.sparkSession, 1_000):
         for i in range(batches):
-            index.append(texts.where(F.pmod("key", F.lit(batches)) == i))
+            index.append(texts.where(F.pmod(F.xxhash64("key"), F.lit(batches)) == i))
         index.compact()
-        starts = index.stage.put(repeated_windows(texts, index), "starts")
+        hits = index.stage.put(index.repeated(), "repeated")
+        index.scratch.append(hits)
+        starts = stage.put(repeated_windows(texts, hits, index), "starts")
         index.clear()
-    return texts, starts, index
+    return starts
 
 
 def substring_dedup(docs: DataFrame, *, width: int = 35, batches: int = 2) -> DataFrame:
     """doc_id, n_words, n_removed, kept_sha256 of each row of docs."""
     spark = docs.sparkSession
+    stage = Stage(spark, "cut")
     narrow = pick(docs, "doc_id", "text").select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    texts, starts, index = _with_starts(narrow, width=width, batches=batches)
+    texts = narrow.withColumn("key", text_key(F.col("text")))
+    starts = _starts(texts.select("text", "key"), stage, width=width, batches=batches)
     empty = sha256(b"").hexdigest()
 
     def whole(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -274,12 +308,12 @@ def substring_dedup(docs: DataFrame, *, width: int = 35, batches: int = 2) -> Da
             yield pd.DataFrame({"key": b["key"], "n_kept": [len(w) for _, w in got], "cut": [sha256(b" ".join(w)).hexdigest() for _, w in got]})
 
     with arrow_batch(spark, 1_000):
-        rows = index.stage.put(texts.select("doc_id", "key", "text").mapInPandas(whole, "doc_id long, key long, n_words long, whole string"), "rows")
+        rows = stage.put(texts.select("doc_id", "key", "text").mapInPandas(whole, "doc_id long, key binary, n_words long, whole string"), "rows")
         bodies = _packed(texts, once=True)
-        trimmed = bodies.join(starts, "key").mapInPandas(cut, "key long, n_kept long, cut string").groupBy("key").agg(F.min("n_kept").alias("n_kept"), F.min("cut").alias("cut"))
-        trimmed = index.stage.put(trimmed, "trimmed")
-    copies = rows.groupBy("key").agg(F.count("*").alias("copies")).where("copies > 1")
-    out = rows.join(copies, "key", "left").join(trimmed, "key", "left")
+        trimmed = bodies.join(starts, "key").mapInPandas(cut, "key binary, n_kept long, cut string").groupBy("key").agg(F.min("n_kept").alias("n_kept"), F.min("cut").alias("cut"))
+        copies = rows.groupBy("key").agg(F.count("*").alias("copies")).where("copies > 1")
+        touched = stage.put(trimmed.join(copies, "key", "full"), "touched")  # only texts that change
+    out = rows.join(touched, "key", "left")
     all_gone = (F.col("copies") > 1) & (F.col("n_words") >= width)
     kept = F.when(all_gone, F.lit(0)).otherwise(F.coalesce("n_kept", "n_words"))
     digest = F.when(all_gone, F.lit(empty)).otherwise(F.coalesce("cut", "whole"))
@@ -288,18 +322,21 @@ def substring_dedup(docs: DataFrame, *, width: int = 35, batches: int = 2) -> Da
 
 def without_repeats(docs: DataFrame, *, width: int = 50, batches: int = 2) -> DataFrame:
     """docs with repeated passages cut from text and n_chars set anew. Texts without one stay as they are;
-    where words go, those that stay are joined by one blank. Equal texts of a window or more lose all."""
+    where words go, those that stay are joined by one blank. Equal texts of a window or more lose all. Null texts stay
+    null, and all other columns as they were, whatever their names; an empty table stays empty."""
     spark = docs.sparkSession
-    columns = docs.columns
-    texts, starts, index = _with_starts(docs.withColumn("text", F.col("text").cast("string")), width=width, batches=batches)
-    keyed = _keys(docs.withColumn("text", F.col("text").cast("string")))
-    copies = keyed.where("text IS NOT NULL").groupBy("key").agg(F.count("*").alias("_copies")).where("_copies > 1")
-    marked = keyed.join(starts, "key", "left").join(copies, "key", "left")
+    stage = Stage(spark, "cut")
+    text = F.col("`text`").cast("string")
+    starts = _starts(_keys(docs), stage, width=width, batches=batches)
+    copies = _keys(docs).groupBy("key").agg(F.count("*").alias("copies")).where("copies > 1")
+    touched = stage.put(starts.join(copies, "key", "full"), "touched")  # only texts that change
+    k, at, n = unused(docs, "text_key"), unused(docs, "cut_starts"), unused(docs, "cut_copies")
+    names = touched.select(F.col("key").alias(k), F.col("starts").alias(at), F.col("copies").alias(n))
 
     @F.pandas_udf("string")
-    def trim(text: pd.Series, cut: pd.Series, copied: pd.Series) -> pd.Series:
+    def trim(texts: pd.Series, cut: pd.Series, copied: pd.Series) -> pd.Series:
         out = []
-        for t, s, c in zip(text, cut, copied, strict=True):
+        for t, s, c in zip(texts, cut, copied, strict=True):
             if t is None or (s is None and not c):
                 out.append(t)
                 continue
@@ -310,8 +347,10 @@ def without_repeats(docs: DataFrame, *, width: int = 50, batches: int = 2) -> Da
             out.append(t if len(words) == n else b" ".join(words).decode("utf-8", "surrogatepass"))
         return pd.Series(out, dtype=object)
 
-    new = trim("text", "starts", F.coalesce(F.col("_copies") > 1, F.lit(False)))
-    marked = marked.withColumn("text", new)
-    if "n_chars" in columns:
-        marked = marked.withColumn("n_chars", F.when(F.col("text").isNull(), F.col("n_chars")).otherwise(F.length("text")).cast(docs.schema["n_chars"].dataType))
-    return marked.select(*[F.col(f"`{c}`") for c in columns])
+    marked = docs.withColumn(k, text_key(text)).join(names, k, "left")
+    new = trim(text, F.col(at), F.coalesce(F.col(n) > 1, F.lit(False)))
+    cut = marked.select(*[new.alias("text") if c == "text" else F.col(f"`{c}`") for c in docs.columns])
+    if "n_chars" not in docs.columns:
+        return cut
+    size = F.when(F.col("text").isNull(), F.col("n_chars")).otherwise(F.length("text")).cast(docs.schema["n_chars"].dataType)
+    return cut.withColumn("n_chars", size)
