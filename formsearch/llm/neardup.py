@@ -8,14 +8,16 @@
 3. Coordinates form `bands`; representatives that share a band are candidates. A bucket is never expanded
    into all its pairs. First each member is compared with the bucket's least one. Buckets whose members are then
    still of several components are *open*: of those, small ones (SMALL members at most) are compared pair by pair,
-   large ones in blocks. A block holds the sets of two chunks of a bucket, compares each member outside the chief
-   component with the members of other components, and gives only the links that join components. A pair is
-   looked at in the first band it shares. So every pair between two components of a bucket is seen.
+   large ones in blocks. A block holds the sets of one chunk of a bucket and of all its *outsiders*, the members that are
+   not of the bucket's largest component, compares each outsider with the chunk's members of other components, and
+   gives only the links that join components. So members of the largest component go to one block, only outsiders go to
+   all. A pair is looked at in the first band it shares. So every pair between two components of a bucket is seen.
 4. A candidate pair becomes a link when the full sets' overlap reaches the threshold in integers.
 5. Components are minima over links, in joins. Nothing of this comes to the driver but row counts.
 
 Null or wordless texts have an empty set, are linked with nothing and are kept. Rows without doc_id take no
-part: component null, kept. Rows that share a doc_id are one vertex. Repeated rows stay in the result.
+part: component null, kept. Rows that share a doc_id are one vertex. Repeated rows stay in the result. Other columns
+are ignored, whatever their names; an empty table gives an empty result; very long texts are hashed in blocks.
 """
 
 from __future__ import annotations
@@ -30,7 +32,7 @@ from pyspark.sql import functions as F
 
 from . import textvec as V
 from .components import components
-from .runtime import Stage, arrow_batch, pick
+from .runtime import Stage, arrow_batch, pick, text_key, unused
 
 _SEEDS: dict[int, np.ndarray] = {}
 
@@ -109,22 +111,18 @@ def _verify(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return both.where(100 * F.col("shared") >= percent * (F.col("na") + F.col("nb") - F.col("shared"))).select("a", "b")
 
 
-def joining_links(bucket: int, rid: np.ndarray, component: np.ndarray, chunk: np.ndarray, keys: np.ndarray, items: list[np.ndarray], percent: int) -> list[tuple[int, int]]:
-    """Links between members of different components of one block, as few as join them."""
+def joining_links(bucket: int, rid: np.ndarray, component: np.ndarray, outside: np.ndarray, home: np.ndarray, keys: np.ndarray, items: list[np.ndarray], percent: int) -> list[tuple[int, int]]:
+    """Links between members of different components of one block, as few as join them. home: members of the block's
+    chunk; the others are outsiders on a visit."""
     n = np.array([len(x) for x in items])
     label = np.unique(component, return_inverse=True)[1]
     rank = np.argsort(np.argsort(rid, kind="stable"), kind="stable")
-    chief = np.bincount(label).argmax()
     ends = np.cumsum(n)
     flat = np.concatenate(items) if len(items) else np.empty(0, dtype=np.int64)
-    several = len(np.unique(chunk)) > 1
-    outside = label != chief
     out = []
     for i in np.flatnonzero(outside):
-        near = (label != label[i]) & (100 * np.minimum(n, n[i]) >= percent * np.maximum(n, n[i]))
-        near &= ~outside | (rank > rank[i])  # two outsiders meet once
-        if several:
-            near &= chunk != chunk[i]
+        near = home & (label != label[i]) & (100 * np.minimum(n, n[i]) >= percent * np.maximum(n, n[i]))
+        near &= ~outside | (rank > rank[i])  # two outsiders meet once, at home of the later one
         at = np.flatnonzero(near)
         if not len(at):
             continue
@@ -148,7 +146,7 @@ def joining_links(bucket: int, rid: np.ndarray, component: np.ndarray, chunk: np
 def _blocks(percent: int):
     def run(key: tuple, b: pd.DataFrame) -> pd.DataFrame:
         items = [np.sort(np.asarray(x, dtype=np.int64)) for x in b["items"]]
-        links = joining_links(key[0], b["rid"].to_numpy(), b["component"].to_numpy(), b["chunk"].to_numpy(), np.stack(b["keys"]), items, percent)
+        links = joining_links(key[0], b["rid"].to_numpy(), b["component"].to_numpy(), b["outside"].to_numpy(), b["home"].to_numpy(), np.stack(b["keys"]), items, percent)
         return pd.DataFrame(links, columns=["a", "b"], dtype=np.int64)
 
     return run
@@ -157,19 +155,21 @@ def _blocks(percent: int):
 def _open_links(members: DataFrame, labels: DataFrame, reps: DataFrame, sets: DataFrame, percent: int, stage: Stage) -> DataFrame:
     """Links between components inside buckets that are still open."""
     named = members.join(labels.withColumnRenamed("node", "rid"), "rid", "left").withColumn("component", F.coalesce("component", "rid"))
-    state = named.groupBy("key").agg(F.min("component").alias("lo"), F.max("component").alias("hi"), F.count("*").alias("size"), F.min("rid").alias("hub"), F.sum("n").alias("weight"))
-    state = state.where("lo < hi AND size > 2").select("key", "size", "hub", F.ceil(F.col("weight") / BLOCK).cast("int").alias("chunks"))
+    # One row a bucket and component, then one a bucket: no group is ever gathered.
+    parts = named.groupBy("key", "component").agg(F.count("*").alias("size"), F.min("rid").alias("hub"), F.sum("n").alias("weight"))
+    state = parts.groupBy("key").agg(F.count("*").alias("parts"), F.sum("size").alias("size"), F.min("hub").alias("hub"), F.sum("weight").alias("weight"), F.max(F.struct("size", "component")).alias("most"))
+    state = state.where("parts > 1 AND size > 2").select("key", "size", "hub", F.ceil(F.col("weight") / BLOCK).cast("int").alias("chunks"), F.col("most.component").alias("chief"))
+    state = stage.put(state, "state")  # a table of its own, so that Spark splits large buckets where it is joined
     there = stage.put(named.join(state, "key"), "open")
     few = there.where(F.col("size") <= SMALL).select("key", "rid", "n", "component", "hub")
     other = few.select("key", F.col("rid").alias("b"), F.col("n").alias("bn"), F.col("component").alias("bc"))
     fit = (F.col("rid") < F.col("b")) & (F.col("rid") != F.col("hub")) & (F.col("component") != F.col("bc")) & (100 * F.least("n", "bn") >= percent * F.greatest("n", "bn"))
     pairs = few.join(other, "key").where(fit).select(F.col("rid").alias("a"), "b").distinct()
-    many = there.where(F.col("size") > SMALL).withColumn("chunk", F.pmod(F.xxhash64("rid"), F.col("chunks")).cast("int"))
-    # A member goes to the blocks of its chunk with every chunk of the bucket.
-    block = F.explode(F.transform(F.sequence(F.lit(0), F.col("chunks") - 1), lambda c: F.least(c, F.col("chunk")) * 100_000 + F.greatest(c, F.col("chunk"))))
-    dealt = many.select("key", "rid", "component", "chunk", block.alias("block"))
+    many = there.where(F.col("size") > SMALL).withColumn("chunk", F.pmod(F.xxhash64("rid"), F.col("chunks")).cast("int")).withColumn("outside", F.col("component") != F.col("chief"))
+    # A member goes to the block of its chunk, an outsider to all blocks of its bucket.
+    blocks = F.explode(F.when(F.col("outside"), F.sequence(F.lit(0), F.col("chunks") - 1)).otherwise(F.array("chunk")))
+    dealt = many.select("key", "rid", "component", "outside", "chunk", blocks.alias("block")).withColumn("home", F.col("chunk") == F.col("block"))
     full = dealt.join(reps.select("rid", "keys"), "rid").join(sets, "rid")
-    # A diagonal block has one chunk, another only pairs between its two.
     found = full.groupBy("key", "block").applyInPandas(_blocks(percent), "a long, b long")
     return _verify(pairs, sets, percent).unionByName(found)
 
@@ -198,7 +198,9 @@ def near_duplicates(docs: DataFrame, *, k: int = 5, percent: int = 80, bins: int
     stage.drop(members)  # the labels are written: nothing below reads these
     stage.drop(sets)
     by_node = reps.select("node", "rid").join(labels.withColumnRenamed("node", "rid"), "rid", "left").select("node", F.coalesce("component", "rid").alias("component_id"))
-    out = signed.drop("keys").join(by_node, "node", "left")
+    plain = signed.drop("keys")
+    # Texts without a set have no node: they don't go through the join, where all would meet in one task.
+    out = plain.where("node IS NOT NULL").join(by_node, "node", "left").unionByName(plain.where("node IS NULL").withColumn("component_id", F.lit(None).cast("long")))
     own = F.when(F.col("doc_id").isNull(), F.lit(None)).otherwise(F.coalesce("component_id", "doc_id"))
     return out.select("doc_id", F.col("n").alias("n_shingles"), own.alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
@@ -207,24 +209,27 @@ def one_of_each(docs: DataFrame, **how) -> DataFrame:
     """One row of each group of near duplicates, with all columns of docs: of the rows with the least doc_id one.
 
     Here the texts themselves are linked, each distinct text once, so that repeated rows, rows without doc_id and
-    different texts under one doc_id take part like all others. Null and wordless texts stay."""
+    different texts under one doc_id take part like all others. Null and wordless texts stay, an empty table gives an empty
+    table, and columns of docs may have any names."""
     stage = Stage(docs.sparkSession, "one-of-each")
-    text = F.col("`text`").cast("string")
-    key, doc_id = F.xxhash64(text, F.octet_length(text)), F.col("`doc_id`").cast("long")
-    own = docs.where(text.rlike(r"[^\x20\x09-\x0D]")).select(key.alias("_key"), doc_id.alias("_id"), text.alias("text"))
-    texts = stage.put(own.select(F.col("_key").alias("doc_id"), "text").dropDuplicates(["doc_id"]), "texts")
-    found = near_duplicates(texts, **how).select(F.col("doc_id").alias("_key"), "component_id")
-    pairs = stage.put(own.groupBy("_key", "_id").agg(F.count("*").alias("n")), "pairs")
-    least = pairs.groupBy("_key").agg(F.min(F.struct(F.col("_id").isNull().alias("none"), "_id")).alias("of"))
-    best = least.join(found, "_key").groupBy("component_id").agg(F.min(F.struct("of", "_key")).alias("w"))
-    best = best.select(F.col("w._key").alias("b_key"), F.col("w.of._id").alias("b_id"), F.lit(True).alias("stays"))
-    marked = stage.put(pairs.join(best, (F.col("_key") == F.col("b_key")) & F.col("_id").eqNullSafe(F.col("b_id")), "left").select("_key", "_id", "n", "stays"), "marked")
+    k, i = unused(docs, "text_key"), unused(docs, "own_id")
+    text, doc_id = F.col("`text`").cast("string"), F.col("`doc_id`").cast("long")
+    key = text_key(text)
+    own = docs.where(text.rlike(r"[^\x20\x09-\x0D]")).select(key.alias(k), doc_id.alias(i), text.alias("text"))
+    # Distinct texts get numbers of their own; the table is written, so they stay.
+    texts = stage.put(own.select(k, "text").dropDuplicates([k]).withColumn("doc_id", F.monotonically_increasing_id()), "texts")
+    found = near_duplicates(texts, **how).select("doc_id", "component_id").join(texts.select("doc_id", k), "doc_id").select(k, "component_id")
+    pairs = stage.put(own.groupBy(k, i).agg(F.count("*").alias("n")), "pairs")
+    least = pairs.groupBy(k).agg(F.min(F.struct(F.col(i).isNull().alias("none"), i)).alias("of"))
+    best = least.join(found, k).groupBy("component_id").agg(F.min(F.struct("of", k)).alias("w"))
+    best = best.select(F.col(f"w.{k}").alias("b_key"), F.col(f"w.of.{i}").alias("b_id"), F.lit(True).alias("stays"))
+    marked = stage.put(pairs.join(best, (F.col(k) == F.col("b_key")) & F.col(i).eqNullSafe(F.col("b_id")), "left").select(k, i, "n", "stays"), "marked")
     stage.drop(texts)
     stage.drop(pairs)
-    same = (key == F.col("_key")) & doc_id.eqNullSafe(F.col("_id"))
-    kept = docs.join(marked.where("stays IS NULL").select("_key", "_id"), same, "left_anti")
-    twice = marked.where("stays AND n > 1").select("_key", "_id")
+    same = (key == F.col(k)) & doc_id.eqNullSafe(F.col(i))
+    kept = docs.join(marked.where("stays IS NULL").select(k, i), same, "left_anti")
+    twice = marked.where("stays AND n > 1").select(k, i)
     if not twice.isEmpty():  # rows with one text and one doc_id: only these are grouped with all their columns
-        one = docs.join(twice, same, "left_semi").withColumn("_key", key).dropDuplicates(["doc_id", "_key"])
-        kept = kept.join(twice, same, "left_anti").unionByName(one.drop("_key"))
+        one = docs.join(twice, same, "left_semi").withColumn(k, key).dropDuplicates(["doc_id", k])
+        kept = kept.join(twice, same, "left_anti").unionByName(one.drop(k))
     return kept.select(*[F.col(f"`{c}`") for c in docs.columns])

@@ -2,15 +2,19 @@
 
 Words are runs of bytes that are not blanks (x20, x09 to x0D). All hashes are 64 bits wide;
 a word's hash is a polynomial over its bytes modulo 2**64, finished by a mixing step, so that
-one cumulative sum serves every word of a block. Blocks are cut at blanks, so memory is bounded
+one cumulative sum serves every word of a block. Words of LONG bytes and more, among which texts can be built that
+such a polynomial takes for one, have a cryptographic hash. Blocks are cut at blanks, so memory is bounded
 by BLOCK bytes (or one longer word), not by the length of a text.
 """
 
 from __future__ import annotations
 
+from hashlib import blake2b
+
 import numpy as np
 
 BLOCK = 1 << 20
+LONG = 256
 _U = np.uint64
 _BASE = 0x9E3779B97F4A7C15 | 1
 _INVERSE = pow(_BASE, -1, 1 << 64)
@@ -71,7 +75,10 @@ def _block_words(block: np.ndarray, separators: np.ndarray) -> tuple[np.ndarray,
     starts, ends = edges[::2], edges[1::2]
     if not len(starts):
         return np.empty(0, dtype=_U), starts, ends
-    return mix(_segments(block.astype(_U) + _U(1), starts, ends) ^ (ends - starts).astype(_U)), starts, ends
+    found = mix(_segments(block.astype(_U) + _U(1), starts, ends) ^ (ends - starts).astype(_U))
+    for i in np.flatnonzero(ends - starts >= LONG):
+        found[i] = int.from_bytes(blake2b(block[starts[i] : ends[i]].tobytes(), digest_size=8).digest(), "little")
+    return found, starts, ends
 
 
 def words_of(data: bytes, *, fold: bool = False, alnum_only: bool = False, spans: bool = False):
