@@ -1,7 +1,8 @@
 """Benchmark decontamination: which documents contain a test item.
 
 An item is contained if at least `percent` / 100 of its distinct k-word shingles are shingles of the document.
-Words are runs of letters and digits in lower case, so case and punctuation don't hide an item.
+Words are runs of letters and digits (those of Unicode) in lower case, so case, punctuation, quotes, dashes and
+blanks of any kind don't hide an item.
 
 Documents are partitioned by the size of their shingle set (powers of two). Each partition has its own
 one-permutation MinHash with bins in proportion to that size, so a long document doesn't drown a short item:
@@ -12,11 +13,13 @@ by all their shingles, which is the same search with a bin for each. Candidates
 
 Items are dealt in blocks of at most `block_shingles` shingles; a block is what each task holds. Null or wordless
 texts contain nothing and are contained in nothing; items of fewer than k words are one shingle of all their
-words, sought among runs of so many words. Repeated rows give repeated pairs.
+words, sought among runs of so many words. Repeated rows give repeated pairs. Other columns are ignored (or handed on by
+`decontaminated`, which keeps null and empty texts), whatever their names. Without documents or without items nothing is found.
 """
 
 from __future__ import annotations
 
+import re
 from collections.abc import Iterator
 
 import numpy as np
@@ -25,11 +28,19 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import textvec as V
-from .runtime import arrow_batch, pick
+from .runtime import pick
+
+
+_SEPARATORS = re.compile(r"[\W_]+")
 
 
 def _words(text: str | None) -> np.ndarray:
-    return V.words_of(text.lower().encode("utf-8", "surrogatepass"), alnum_only=True) if text else np.empty(0, dtype=np.uint64)
+    if not text:
+        return np.empty(0, dtype=np.uint64)
+    # The kernel takes every byte beyond ASCII for a part of a word: what isn't a letter or digit there goes first.
+    lower = text.lower()
+    plain = lower if lower.isascii() else _SEPARATORS.sub(" ", lower)
+    return V.words_of(plain.encode("utf-8", "surrogatepass"), alnum_only=True)
 
 
 def _bins(size_class: int, load: float) -> int:
@@ -136,8 +147,7 @@ def contaminated(docs: DataFrame, items: DataFrame, *, k: int = 5, percent: int
                 found = [(d, *x) for d, t in zip(b["doc_id"], b["text"], strict=True) for x in block.contained(t)]
                 yield pd.DataFrame(found, columns=["doc_id", "item_id", "shared", "item_shingles"])
 
-        with arrow_batch(spark, 1_000):
-            part = narrow.mapInPandas(run, schema)
+        part = narrow.mapInPandas(run, schema)
         out = part if out is None else out.unionByName(part)
     return out if out is not None else spark.createDataFrame([], schema)
 
@@ -153,7 +163,7 @@ def _clean_udf(sent, percent: int, load: float, sure: int):
 
 
 def decontaminated(docs: DataFrame, items: DataFrame, *, k: int = 5, percent: int = 80, load: float = 2.0, sure: int = 24, block_shingles: int = 500_000) -> DataFrame:
-    """The rows of docs that contain no item, judged row by row where they lie."""
+    """The rows of docs that contain no item, judged row by row where they lie, with all their columns."""
     out = docs
     sources = pick(items, "item_id", "text").where("text IS NOT NULL").select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text")).orderBy("item_id")
     for rows in _blocks(sources, k, block_shingles):
