@@ -31,6 +31,13 @@ def test_top_k_is_exact(spark):
     for block in (4096, 3):
         got = topk.top_k(df, F.col("vec_id") % 50 == 0, block=block)
         assert sorted(tuple(r) for r in got.collect()) == _brute(rows, 5)
+    # Sums past 2**53 and past 64 bits, repeated ids: exact all the same.
+    for powers, low, high in (([1, 6], 2**53, 2**63), ([1, 6, 30], 2**63, 2**400)):
+        big = [(i, [float(np.float32(x)) for x in rng.normal(size=8) * 10.0 ** rng.choice(powers)]) for i in range(120)] + [(50, [2e6] * 8), (7, [1.0] * 8)]
+        got = topk.top_k(spark.createDataFrame(big, "vec_id long, embedding array<float>").repartition(3), F.col("vec_id") % 50 == 0).collect()
+        want = _brute(big, 5)
+        assert any(low < abs(w[3]) < high for w in want)
+        assert sorted(tuple(r) for r in got) == [(q, r, v, max(-(2**63), min(2**63 - 1, s))) for q, r, v, s in want]
     few = spark.createDataFrame(rows[:3], "vec_id long, embedding array<float>")
     assert topk.top_k(few, F.col("vec_id") % 50 == 0).count() == 2
     assert topk.top_k(few.limit(0), F.col("vec_id") % 50 == 0).isEmpty()

@@ -1,6 +1,7 @@
 """Operators on documents against brute force, with nulls, empty and long texts, ties and clashing columns."""
 
 import hashlib
+import itertools
 import random
 import zlib
 
@@ -11,9 +12,10 @@ from pyspark.sql import functions as F
 _tokenizer_assets = pytest.importorskip("formsearch._tokenizer_assets")
 from tokenizers import Tokenizer  # noqa: E402
 
-from formsearch.llm import bpe_automaton, contain, licenses, neardup, sharding, substring, textvec, tokens, wavelet  # noqa: E402
+from formsearch.llm import bpe_automaton, contain, licenses, neardup, sharding, substring, textvec, tokens, toxicity, wavelet, wordbook  # noqa: E402
 from formsearch.llm.components import components  # noqa: E402
 from formsearch.llm.runtime import Stage  # noqa: E402
+from formsearch.llm.runtime import table as corpus_pipeline_table  # noqa: E402
 
 SCHEMA = "doc_id long, text string, lang string, key long, n int, score double, component_id string, n_chars int"
 
@@ -77,11 +79,61 @@ def test_automaton_round_trip(spark, docs):
     assert both.isEmpty()
 
 
+def _ids(texts, path):
+    ids, ends = bpe_automaton.encode_texts(texts, path)
+    assert bpe_automaton.decode_texts(ids, ends, path) == texts
+    return [ids[a:b].tolist() for a, b in zip(ends, ends[1:])]
+
+
+ODD = "abeinrst .'\n 1é日🙂\t\x00\x1c\x1d\x1e\x1f\x85\xa0\u1680\u2003\u3000²½ªµ×÷İıßɐ\u0301ǅK\uff21ⅧΣς٣\u200b\ufeff\u180e|<>"
+
+
 def test_automaton_on_random_strings():
     path = _tokenizer_assets.path("byte_bpe_50k.json")
     own, rng = Tokenizer.from_file(path), random.Random(3)
-    texts = ["".join(rng.choice("abeinrst .'\n 1é日🙂\t") for _ in range(rng.randint(1, 50))) for _ in range(800)]
-    assert bpe_automaton.encode_texts(texts, path) == [own.encode(t, add_special_tokens=False).ids for t in texts]
+    texts = ["".join(rng.choice(ODD) for _ in range(rng.randint(0, 50))) for _ in range(2500)]
+    texts += ["".join(chr(rng.choice([rng.randrange(0x250), rng.randrange(0xD800)])) for _ in range(30)) for _ in range(500)]
+    want = [own.encode(t, add_special_tokens=False).ids for t in texts]
+    assert _ids(texts, path) == want
+    assert tokens.count_tokens(texts, path).tolist() == [len(w) for w in want]
+
+
+def test_many_special_strings_in_one_text():
+    path = _tokenizer_assets.path("byte_bpe_50k.json")
+    own = Tokenizer.from_file(path)
+    texts = ["<|endoftext|>" * 10_000, "a<|endoftext|> b<|endoftext|><|endoftext", "<|endoftext|>"]
+    want = [own.encode(t, add_special_tokens=False).ids for t in texts]
+    assert _ids(texts, path) == want and tokens.count_tokens(texts, path).tolist() == [len(w) for w in want]
+
+
+def test_gadgets_leave_one_path_for_each_string():
+    """On a toy vocabulary: of all ways to spell a string in tokens, the automaton accepts one, that of merging in order."""
+    spelled = [b"a", b"b", b"c", b"ab", b"aa", b"abc", b"bc", b"aaa", b"cab"]
+    merges = [(0, 1, 3), (0, 0, 4), (3, 2, 5), (1, 2, 6), (4, 0, 7), (2, 3, 8)]
+    machine = bpe_automaton.Gadgets(len(spelled), [0, 1, 2])
+    for order, (u, v, uv) in enumerate(merges):
+        machine.apply(order, u, v, uv)
+    table = bpe_automaton.ByteTable(machine, dict(enumerate(spelled)))
+
+    def paths(text, state=0):
+        if not text:
+            return [[]]
+        live = [t for t in range(len(spelled)) if machine.live[t] and text.startswith(spelled[t]) and machine.arc(state, t)]
+        return [[t, *rest] for t in live for rest in paths(text[len(spelled[t]) :], machine.to[t])]
+
+    for n in range(1, 8):
+        for letters in itertools.product(range(3), repeat=n):
+            want = list(letters)
+            for u, v, uv in merges:
+                i = 0
+                while i < len(want) - 1:
+                    if (want[i], want[i + 1]) == (u, v):
+                        want[i : i + 2] = [uv]
+                    i += 1
+            text = b"".join(spelled[i] for i in letters)
+            assert paths(text) == [want] and table.encode(text) == want
+    small = bpe_automaton.ByteTable(machine, dict(enumerate(spelled)), limit=3)  # begins anew all the time
+    assert small.encode(b"aabcabcaab") == table.encode(b"aabcabcaab") == small.encode(b"aabcabcaab")
 
 
 def test_jump_sharding(spark, docs):
@@ -257,6 +309,43 @@ def test_index_is_incremental(spark):
     assert not index.append(second).isEmpty() and len(index.runs) == 2
     assert not index.append(third).isEmpty() and len(index.runs) == 1
     assert index.repeated().count() >= 2
+    index.append(first)  # the second run
+    plan = index.runs[0].join(index.runs[1].hint("merge"), "fp", "full")._jdf.queryExecution().executedPlan().toString()
+    assert "Bucketed: true" in plan and "Exchange" not in plan
+    index.clear()
+
+
+def test_a_batch_is_judged_against_the_history(spark):
+    rng = random.Random(12)
+    passage = [f"p{rng.randrange(900)}" for _ in range(40)]
+    old = [[f"o{rng.randrange(900)}" for _ in range(70)] for _ in range(6)]
+    old[2][10:10] = passage
+    new = [[f"n{rng.randrange(900)}" for _ in range(70)] for _ in range(5)]
+    new[1][5:5] = passage
+    new[3] = list(old[4])
+    history, batch = (spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(x)] + [(None, None)], "doc_id long, text string") for x in (old, new))
+    index = substring.FingerprintIndex(spark, width=35)
+    index.append(substring._keys(history))
+    got = substring.repeats_of_batch(batch, history, index)
+    named = batch.where("text IS NOT NULL").select("doc_id", substring.text_key(F.col("text")).alias("key"))
+    found = {r.doc_id: sorted(r.starts) for r in got.join(named, "key").collect()}
+    assert found == {1: [*range(5, 11)], 3: [*range(36)]}
+    fresh = spark.createDataFrame([(1, "nothing new " * 40)], "doc_id long, text string")
+    other = substring.FingerprintIndex(spark, width=35)
+    assert substring.repeats_of_batch(spark.createDataFrame([(1, " ".join(old[0]))], "doc_id long, text string"), fresh.limit(0), other).isEmpty()
+
+
+def _thue_morse(n, a, b):
+    return "".join(b if bin(i).count("1") % 2 else a for i in range(n))
+
+
+def test_words_that_a_polynomial_takes_for_one(spark):
+    x, y = _thue_morse(2048, "a", "b"), _thue_morse(2048, "b", "a")
+    assert textvec.words_of(x.encode())[0] != textvec.words_of(y.encode())[0]
+    rows = [(1, " ".join([x] * 3 + [f"w{i}" for i in range(40)])), (2, " ".join([y] * 3 + [f"w{i}" for i in range(40)]))]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    assert _rows(substring.substring_dedup(df, width=35)) == _brute_cut(rows, 35)
+    assert _rows(neardup.near_duplicates(df, k=3, percent=85).drop("kept")) == sorted(_brute_near(rows, 3, 85), key=repr)
 
 
 def test_cut_passages_keep_columns(spark, docs):
@@ -265,6 +354,33 @@ def test_cut_passages_keep_columns(spark, docs):
     rows = {r.doc_id: r for r in out.collect()}
     assert rows[0].text is None and rows[3].text == "one" and rows[16].text == ""
     assert rows[7].text == "changed" and rows[7].n_chars == 7
+    assert substring.without_repeats(docs.limit(0), width=35).isEmpty()
+
+
+def test_stages_hand_on_columns_of_any_name(spark, docs):
+    import corpus_pipeline
+
+    names = ["key", "starts", "copies", "score", "text_key", "node", "component_id", "_key", "model_score", "cut_starts", "ids"]
+    named = docs.select("doc_id", "text", *[F.concat(F.lit(c + " of "), F.coalesce(F.col("doc_id").cast("string"), F.lit("none"))).alias(c) for c in names])
+    marks = spark.createDataFrame([(3, 1), (4, 0)], "doc_id long, toxic int")
+    tests = spark.createDataFrame([(1, "no such words at all here")], "item_id long, text string").withColumn("key", F.lit(1))
+    corpus_pipeline.table = lambda spark, sf_dir, name: marks if name == "labels" else tests  # these two are all the stages read
+    try:
+        for name, step in corpus_pipeline.STAGES:
+            out = step(spark, named, "")
+            own = [c for c in names if c != "ids" or name != "tokens"]
+            assert set(named.columns) <= set(out.columns) and out.count() > 10
+            for r in out.collect():
+                assert all(r[c] == f"{c} of {'none' if r.doc_id is None else r.doc_id}" for c in own), name
+            none = step(spark, named.limit(0), "")
+            assert none.isEmpty() and none.columns == out.columns
+    finally:
+        corpus_pipeline.table = corpus_pipeline_table
+
+
+def test_nothing_is_rejected_without_evidence(spark, docs):
+    marks = spark.createDataFrame([(3, 1), (4, 0)], "doc_id long, toxic int")
+    assert toxicity.clean(docs, marks).count() == docs.count()
 
 
 def test_containment(spark):
@@ -300,7 +416,14 @@ def test_containment(spark):
     assert _rows(contain.contaminated(docs, bench, block_shingles=50)) == sorted(want, key=repr)
     clean = contain.decontaminated(docs, bench)
     assert {r.doc_id for r in clean.collect()} == {d for d, _ in rows} - {w[0] for w in want}
-    assert contain.contaminated(docs, bench.limit(0)).isEmpty()
+    assert contain.contaminated(docs, bench.limit(0)).isEmpty() and contain.contaminated(docs.limit(0), bench).isEmpty()
+    # Blanks, quotes and dashes beyond ASCII part words; repeated rows and clashing columns do no harm.
+    item = "the quick brown fox jumps over eight lazy dogs tonight"
+    hidden = "said \u201cThe\xa0quick\u2003brown\u2014fox\u2026jumps\u2009over eight, lazy-dogs \u2018tonight\u2019\u201d he"
+    odd = spark.createDataFrame([(1, hidden, "x"), (1, hidden, "x"), (2, "nothing", "y"), (None, None, None)], "doc_id long, text string, item_id string")
+    one = spark.createDataFrame([(5, item, 1)], "item_id long, text string, doc_id int")
+    assert _rows(contain.contaminated(odd, one)) == [(1, 5, 6, 6)] * 2
+    assert _rows(contain.decontaminated(odd, one)) == [(2, "nothing", "y"), (None, None, None)]
 
 
 def test_wavelet_shards(spark, docs, tmp_path):
@@ -319,26 +442,40 @@ def test_wavelet_shards(spark, docs, tmp_path):
     assert wavelet.read_documents(wavelet.write_shards(docs.limit(0), path)).isEmpty()
 
 
-def test_wavelet_words_are_parted_at_the_blanks_of_the_vocabulary():
+def _word_ids(texts, path):
+    ids, counts = wordbook.encode_texts(texts, path, 1)
+    return np.split(ids, np.cumsum(counts)[:-1])
+
+
+def test_wavelet_ids_are_the_library_s():
     path = _tokenizer_assets.path("word_bpe_49k.json")
     own = Tokenizer.from_file(path)
     rng = random.Random(9)
-    texts = ["a\x1cb", "\x1e", " \x1d ", "ab\x1f"] + ["".join(rng.choice("ab1é!' \n\x85\xa0\u2003\u3000\x1c\x1d\x1e\x1f\x00\u200b") for _ in range(rng.randint(0, 40))) for _ in range(300)]
-    for t, got in zip(texts, wavelet.encode_words(texts, path, 1), strict=True):
-        assert got.tolist() == own.encode(t, add_special_tokens=False).ids + [1], repr(t)
+    texts = ["a\x1cb", "\x1e", " \x1d ", "ab\x1f", "<|endoftext|>" * 300 + "a", "x <|EndOfText|> y"]
+    texts += ["".join(rng.choice(ODD + "ÀÉé'sSVEvellLL ") for _ in range(rng.randint(0, 40))) for _ in range(3000)]
+    texts += ["".join(rng.choice("abst19 .'!\n'éÉµªŸ\xadſ've'RE'll\x00\x1c\xa0") for _ in range(rng.randint(0, 40))) for _ in range(3000)] + ["x" * 600, "'" * 300 + "s", ""]
+    want = [e.ids + [1] for e in own.encode_batch(texts, add_special_tokens=False)]
+    for t, w, got in zip(texts, want, _word_ids(texts, path), strict=True):
+        assert got.tolist() == w, repr(t)
 
 
 def test_wavelet_matrix_queries():
     rng = np.random.default_rng(3)
-    ids = rng.integers(0, 50_000, 3000)
-    ids[::7] = 42
-    m = wavelet.WaveletMatrix.loads(wavelet.WaveletMatrix.build(ids, np.array([1]), np.array([3000])).dumps())
-    assert (m.ids() == ids).all()
-    for at in rng.integers(0, 3000, 60):
-        assert m.access(int(at)) == ids[at] and m.rank(42, int(at)) == (ids[:at] == 42).sum()
-    where = np.flatnonzero(ids == 42)
-    assert [m.select(42, i) for i in (0, 5, len(where) - 1, len(where))] == [where[0], where[5], where[-1], -1]
-    assert m.rank(1 << 30, 10) == 0
+    for n, top in ((3000, 50_000), (1, 3), (700_000, 70_000)):
+        ids = rng.integers(0, top, n)
+        ids[::7] = 2
+        body = wavelet.WaveletMatrix.build(ids, np.array([1]), np.array([n])).dumps()
+        m = wavelet.WaveletMatrix.loads(body)
+        for at in rng.integers(0, n, 60):
+            assert m.access(int(at)) == ids[at] and m.rank(2, int(at)) == (ids[:at] == 2).sum()
+        where = np.flatnonzero(ids == 2)
+        assert [m.select(2, i) for i in (0, len(where) // 2, len(where) - 1, len(where), -1)] == [where[0], where[len(where) // 2], where[-1], -1, -1]
+        some = int(ids[n // 2])
+        assert [m.select(some, i) for i in range(3)] == [*np.flatnonzero(ids == some)[:3].tolist(), -1, -1, -1][:3]
+        assert m.rank(1 << 30, n) == 0 and m.rank(-1, n) == 0 and m.select(1 << 30, 0) == -1
+        assert (m.ids() == ids).all()
+    one = wavelet.WaveletMatrix.loads(body)
+    assert one.access(123_456) == ids[123_456] and one.bytes_read < len(body) * 0.9
 
 
 def test_near_duplicates_in_blocks(spark, monkeypatch):
