@@ -10,7 +10,7 @@ A parameter that only some branches of a union use is *any value* in the others:
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame, Window
@@ -34,6 +34,7 @@ class BindingTable:
     attrs: list[str]  # projected columns
     source: dict[str, str] = field(default_factory=dict)  # column -> relation it comes from, or "computed"
     wild: list[str] = field(default_factory=list)  # parameters that are any value for all rows
+    origin: tuple | None = None  # (tree, tables, domains) that it was made from
 
     def searched(self, with_params: bool = True) -> list[str]:
         return self.attrs + ([pcol(p) for p in self.params] if with_params else [])
@@ -93,11 +94,23 @@ class Inverter:
         return BindingTable(df, params, t.attrs, source, t.wild)
 
     def _small(self, domain: DataFrame, limit: int = 1_000_000) -> DataFrame:
-        """A domain is a drop-down list or a key column; one beyond the limit is a design error of the form."""
-        if domain.limit(limit + 1).count() > limit:
+        """A domain is a drop-down list or a key column; one beyond the limit is a design error of the form. Its values are
+        numbers or short strings; LONGEST bytes a value bound what is broadcast."""
+        text = F.octet_length(F.col(domain.columns[0]).cast("string"))
+        n, longest = domain.limit(limit + 1).agg(F.count("*"), F.max(text)).first()
+        if n > limit or (longest or 0) > self.LONGEST:
             raise Unsafe("the domain is too large to be combined with every row")
         return domain
 
+    LONGEST = 1_000
+
+    def _times(self, t: BindingTable, params: list[str]) -> BindingTable:
+        """Every row for every value of the domains of those parameters that it doesn't have."""
+        for p in params:
+            if p not in t.params:
+                t = BindingTable(t.df.crossJoin(F.broadcast(self._small(self.domain(p)))), [*t.params, p], t.attrs, t.source | {pcol(p): "domain"})
+        return t
+
     def _project(self, n: Project) -> BindingTable:
         t = self.run(n.child)
         df = t.df.select(*[F.expr(e).alias(o) for o, e in n.exprs], *t.pcols())
@@ -170,28 +183,25 @@ class Inverter:
     def _outer(self, n: Join, left: BindingTable, right: BindingTable) -> BindingTable:
         preserved, other = (left, right) if n.kind in ("left", "full") else (right, left)
         if n.kind == "full":
-            if left.params or right.params:
-                raise Unsafe("a parameter below a full outer join")
-            on = [F.col(a) == F.col(b) for a, b in n.on]
-            return BindingTable(left.df.join(right.df, reduce(lambda a, b: a & b, on), "full"), [], n.columns(), left.source | right.source)
-        for p in other.params:  # only a domain says for which values the padded rows are shown
-            if p not in preserved.params:
-                preserved = BindingTable(preserved.df.crossJoin(F.broadcast(self._small(self.domain(p)))), [*preserved.params, p], preserved.attrs, preserved.source | {pcol(p): "domain"})
+            # For one binding both sides are what they show for it, so each is taken for all values of the other's parameters.
+            left, right = self._times(left, right.params), self._times(right, left.params)
+            r = right.df.select(*right.attrs, *[F.col(pcol(p)).alias("r" + pcol(p)) for p in left.params])
+            on = [F.col(a) == F.col(b) for a, b in n.on] + ([F.expr(n.extra)] if n.extra else []) + [F.col(pcol(p)) == F.col("r" + pcol(p)) for p in left.params]
+            df = left.df.join(r, reduce(lambda a, b: a & b, on), "full")
+            params = [F.coalesce(F.col(pcol(p)), F.col("r" + pcol(p))).alias(pcol(p)) for p in left.params]
+            return BindingTable(df.select(*n.columns(), *params), left.params, n.columns(), right.source | left.source)
+        preserved = self._times(preserved, other.params)  # only a domain says for which values the padded rows are shown
         on = [F.col(a) == F.col(b) for a, b in n.on] + ([F.expr(n.extra)] if n.extra else [])
         df, params = self._meet(preserved, other, on, "left")
         return BindingTable(df.select(*n.columns(), *map(pcol, params)), params, n.columns(), left.source | right.source | preserved.source)
 
     def _reduced(self, n: Join, left: BindingTable) -> BindingTable:
-        right = self.run(n.right)
+        return self._reduced_by(n, left, self.run(n.right))
+
+    def _reduced_by(self, n: Join, left: BindingTable, right: BindingTable) -> BindingTable:
         on = [F.col(a) == F.col(b) for a, b in n.on] + ([F.expr(n.extra)] if n.extra else [])
         if n.kind == "not_in":
-            if right.params:
-                raise Unsafe("a parameter below NOT IN: state it as NOT EXISTS with a domain")
-            ((a, b),) = n.on
-            left.df.createOrReplaceTempView("_not_in_left")
-            right.df.createOrReplaceTempView("_not_in_right")
-            df = self.tables.spark.sql(f"SELECT * FROM _not_in_left WHERE {a} NOT IN (SELECT {b} FROM _not_in_right)")
-            return BindingTable(df, left.params, left.attrs, left.source)
+            return self._not_in(n, left, right)
         keys = right.df.select(*[b for _, b in n.on], *right.pcols()) if not n.extra else right.df
         if n.kind == "semi":
             if not right.params:
@@ -200,13 +210,26 @@ class Inverter:
             t = BindingTable(keys.distinct(), right.params, [], right.source)
             df, params = self._meet(left, t, on, "inner")
             return BindingTable(df.select(*left.attrs, *map(pcol, params)), params, left.attrs, left.source | {pcol(p): right.source[pcol(p)] for p in right.params})
-        base = left
-        for p in right.params:  # every value of the domain, less those that have a match
-            if p not in base.params:
-                base = BindingTable(base.df.crossJoin(F.broadcast(self._small(self.domain(p)))), [*base.params, p], base.attrs, base.source | {pcol(p): "domain"})
+        base = self._times(left, right.params)  # every value of the domain, less those that have a match
         df, _ = self._meet(base, BindingTable(keys, right.params, [], {}), on, "left_anti")
         return BindingTable(df.select(*left.attrs, *base.pcols()), base.params, left.attrs, base.source)
 
+    def _not_in(self, n: Join, left: BindingTable, right: BindingTable) -> BindingTable:
+        """NOT IN: for a binding with a null on the right nothing is shown; a null on the left is shown only if the right is
+        empty. So three anti-joins, each on equal columns: by the value, by a null on the right, by a null on the left."""
+        ((a, b),) = n.on
+        base = self._times(left, right.params)
+        keys = right.df.select(F.col(b).alias("_b"), *[F.col(pcol(p)).alias("r" + pcol(p)) for p in right.params]).distinct()
+        same = [F.col(pcol(p)) == F.col("r" + pcol(p)) for p in right.params]
+        meets = lambda *more: reduce(lambda x, y: x & y, [*same, *more, F.lit(True)])
+        df = base.df.join(keys.where("_b IS NOT NULL"), meets(F.col(a) == F.col("_b")), "left_anti")
+        with_null = keys.where("_b IS NULL")
+        seen = keys.drop("_b").distinct() if right.params else keys.limit(1)
+        df = df.join(with_null, meets(), "left_anti")
+        known, unknown = df.where(F.col(a).isNotNull()), df.where(F.col(a).isNull())
+        df = known.unionByName(unknown.join(seen, meets(), "left_anti"))
+        return BindingTable(df, base.params, left.attrs, base.source)
+
     # -- set operations -------------------------------------------------------------------------------
     def _named(self, t: BindingTable, names: list[str]) -> BindingTable:
         df = t.df.select(*[F.col(a).alias(o) for a, o in zip(t.attrs, names, strict=True)], *t.pcols(), *[c for c in ("wild_mask",) if c in t.df.columns])
@@ -239,17 +262,18 @@ class Inverter:
         return BindingTable(df.select(*left.attrs, *map(pcol, params)), params, n.columns(), left.source | {pcol(p): right.source[pcol(p)] for p in right.params})
 
     def _except(self, n: SetOp, left: BindingTable, right: BindingTable) -> BindingTable:
-        base = self._expanded(left)
         right = self._expanded(right)
-        for p in right.params:
-            if p not in base.params:
-                base = BindingTable(base.df.crossJoin(F.broadcast(self._small(self.domain(p)))), [*base.params, p], base.attrs, base.source | {pcol(p): "domain"})
+        base = self._times(self._expanded(left), right.params)
         keys = [*base.attrs, *base.pcols()]
         # Parameters that only the left side has are any value on the right: the condition leaves them out.
         r = right.df.select(*[F.col(c).alias("r_" + c) for c in [*right.attrs, *right.pcols()]])
         on = [F.col(c).eqNullSafe(F.col("r_" + c)) for c in base.attrs] + [F.col(pcol(p)) == F.col("r_" + pcol(p)) for p in right.params]
-        if n.all:
-            raise Unsafe("EXCEPT ALL needs row counts of each binding")
+        if n.all:  # as many of each row as the left has more than the right
+            l = base.df.groupBy(*keys).agg(F.count("*").alias("_nl"))  # noqa: E741
+            r = r.groupBy(*r.columns).agg(F.count("*").alias("_nr"))
+            more = l.join(r, reduce(lambda a, b: a & b, on), "left").withColumn("_n", F.col("_nl") - F.coalesce("_nr", F.lit(0))).where("_n > 0")
+            df = more.select(*keys, F.explode(F.sequence(F.lit(1).cast("bigint"), F.col("_n"))).alias("_i")).drop("_i")
+            return BindingTable(df, base.params, base.attrs, base.source)
         return BindingTable(base.df.select(*keys).distinct().join(r, reduce(lambda a, b: a & b, on), "left_anti"), base.params, base.attrs, base.source)
 
     # -- dependent and opaque queries -----------------------------------------------------------------
@@ -295,7 +319,7 @@ def padded(t: BindingTable, params: list[str]) -> DataFrame:
 
 
 def binding_table(node: Node, tables: Tables, domains: dict[str, str] | None = None) -> BindingTable:
-    return Inverter(tables, domains).run(node)
+    return replace(Inverter(tables, domains).run(node), origin=(node, tables, domains))
 
 
 def branches(node: Node) -> list[Node]:

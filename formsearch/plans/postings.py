@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from ..functions.text import TOKENS, text_of
 from ..ir import Agg, Filter, Form, Join, Node, Opaque, Project, Rel, SetOp, WindowFn
 from ..sources.tables import SCHEMAS, Tables
+from .invert import branches
 
 Located = dict[str, set[str]]
 
@@ -34,10 +35,10 @@ def term_directory(tables: Tables, names: Iterable[str]) -> DataFrame:
 
 class TermDirectory:
     """A directory kept for many searches: written clustered by term, so that a lookup reads few row groups.
-    relations: those it covers. Of others it says nothing, so nothing is pruned by them; None is all."""
+    relations: those it covers. Of others it says nothing, so nothing is pruned by them."""
 
-    def __init__(self, df: DataFrame, relations: Iterable[str] | None = None):
-        self.df, self.relations = df, None if relations is None else set(relations)
+    def __init__(self, df: DataFrame, relations: Iterable[str]):
+        self.df, self.relations = df, set(relations)
 
     @staticmethod
     def build(tables: Tables, names: Iterable[str], path: str) -> TermDirectory:
@@ -45,10 +46,6 @@ class TermDirectory:
         term_directory(tables, names).repartitionByRange("term").sortWithinPartitions("term").write.mode("overwrite").parquet(path)
         return TermDirectory(tables.spark.read.parquet(path), names)
 
-    def cache(self) -> TermDirectory:
-        self.df = self.df.cache()
-        return self
-
     def locate(self, words: list[str], mode: str = "token") -> Located:
         """Relations that hold each word, in one pass for all words. The answer is words x relations rows."""
         tests = [(F.col("term") == w.lower()) if mode == "token" else F.contains("term", F.lit(w.lower())) for w in words]
@@ -80,25 +77,28 @@ def relations_of(node: Node) -> set[str]:
     return out
 
 
-def keep_form(form: Form, located: Located, words: list[str], covered: set[str] | None = None) -> bool:
-    """False if a word is in none of the relations that the form's queries read, and all of these are covered."""
-    if not all(prunable(q) for q in form.queries):
-        return True
-    here = set().union(*[relations_of(q) for q in form.queries])
-    return covered is not None and not here <= covered or all(located[w] & here for w in words)
+def live_words(node: Node, located: Located, words: list[str], covered: set[str]) -> list[str]:
+    """The words that rows of a query can have: all of them, unless its words are all in relations that the directory covers."""
+    here = relations_of(node)
+    if not prunable(node) or not here <= covered:
+        return list(words)
+    return [w for w in words if located[w] & here]
+
 
+def keep_form(form: Form, located: Located, words: list[str], covered: set[str]) -> bool:
+    """False if there is a word that no query of the form can show."""
+    live = {w for q in form.queries for b in branches(q) for w in live_words(b, located, words, covered)}
+    return live >= set(words)
 
-def prune_forms(forms: list[Form], located: Located, words: list[str], covered: set[str] | None = None) -> list[Form]:
+
+def prune_forms(forms: list[Form], located: Located, words: list[str], covered: set[str]) -> list[Form]:
     return [f for f in forms if keep_form(f, located, words, covered)]
 
 
-def prune_branches(form: Form, located: Located, words: list[str]) -> list[tuple[int, str]]:
-    """(query number, word) pairs that can't match: their branch needs no plan."""
-    out = []
-    for i, q in enumerate(form.queries):
-        if prunable(q):
-            out += [(i, w) for w in words if not located[w] & relations_of(q)]
-    return out
+def prune_branches(form: Form, located: Located, words: list[str], covered: set[str]) -> list[tuple[int, str]]:
+    """(branch number, word) pairs that can't match: their branch needs no plan for the word."""
+    parts = [b for q in form.queries for b in branches(q)]
+    return [(i, w) for i, b in enumerate(parts) for w in words if w not in live_words(b, located, words, covered)]
 
 
 def prune_catalog(form_relations: DataFrame, directory: DataFrame, words: list[str], mode: str = "token") -> DataFrame:

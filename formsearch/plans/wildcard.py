@@ -56,14 +56,15 @@ def join_bits(a: Shapes, b: Shapes, order: list[str]) -> Shapes:
     return {m: reduce(DataFrame.unionByName, x) for m, x in out.items()}
 
 
-def join_bits_tolerant(a: DataFrame, b: DataFrame, order: list[str]) -> DataFrame:
-    """The variant with one condition that tolerates nulls, except on parameters that both sides always have."""
+def join_bits_tolerant(a: DataFrame, b: DataFrame, order: list[str], always: set[str] = frozenset()) -> DataFrame:
+    """The variant with one condition that tolerates any-value parameters. Those in `always`, which both sides always
+    have, are compared by plain equality, so that the join can be dealt by them."""
     renamed = b.select(*[F.col(c).alias("r_" + c) for c in b.columns])
     on = F.lit(True)
     for i, p in enumerate(order):
         same = F.col(pcol(p)) == F.col("r_" + pcol(p))
         bit = F.lit(1 << i)
-        on = on & ((F.col("wild_mask").bitwiseAND(bit) != 0) | (F.col("r_wild_mask").bitwiseAND(bit) != 0) | same)
+        on = on & (same if p in always else (F.col("wild_mask").bitwiseAND(bit) != 0) | (F.col("r_wild_mask").bitwiseAND(bit) != 0) | same)
     j = a.join(renamed, on)
     cols = [F.coalesce(F.col(pcol(p)), F.col("r_" + pcol(p))).alias(pcol(p)) for p in order]
     return j.select(*cols, F.col("wild_mask").bitwiseAND(F.col("r_wild_mask")).alias("wild_mask"), F.col("kw_bits").bitwiseOR(F.col("r_kw_bits")).alias("kw_bits"))
@@ -89,11 +90,18 @@ def reduced(shapes: Shapes, order: list[str]) -> Shapes:
     return out
 
 
+#: Most values of a domain that is sent to every task; beyond, the domain is joined as a table.
+SMALL_DOMAIN = 1_000_000
+
+
 def expanded(df: DataFrame, order: list[str], domains: dict[str, DataFrame]) -> DataFrame:
-    """Any-value parameters take all values of their domain (one column v each); distinct concrete bindings."""
+    """Any-value parameters take all values of their domain (one column v each); distinct concrete bindings. That
+    makes bindings times values rows by definition."""
     for i, p in enumerate(order):
         bit = F.col("wild_mask").bitwiseAND(F.lit(1 << i)) != 0
         dom = domains[p].select(F.col("v").cast("string").alias("_any")).where("_any IS NOT NULL").distinct()
+        n, longest = dom.limit(SMALL_DOMAIN + 1).agg(F.count("*"), F.max(F.octet_length("_any"))).first()
+        small = n <= SMALL_DOMAIN and n * (longest or 0) <= 100_000_000
         concrete, wild = df.where(~bit), df.where(bit)
-        df = concrete.unionByName(wild.drop(pcol(p)).crossJoin(F.broadcast(dom)).withColumnRenamed("_any", pcol(p)))
+        df = concrete.unionByName(wild.drop(pcol(p)).crossJoin(F.broadcast(dom) if small else dom).withColumnRenamed("_any", pcol(p)))
     return df.select(*map(pcol, order)).distinct()
