@@ -46,3 +46,16 @@ def search_postings(postings: DataFrame, words: list[str]) -> DataFrame:
     """The same on an index: rows of the words only, counted by document."""
     words = sorted({w.lower() for w in words})
     return postings.where(F.col("term").isin(words)).groupBy("form_id", "binding").agg(F.count_distinct("term").alias("n")).where(F.col("n") == len(words)).select("form_id", "binding")
+
+
+def touched_docs(form_id: str, changed: list[BindingTable], order: list[str]) -> DataFrame:
+    """form_id, binding of the documents that a change concerns. changed: the form inverted over the changed rows."""
+    return _rows(form_id, changed, order).select("form_id", "binding").distinct()
+
+
+def maintained(docs: DataFrame, touched: DataFrame, form_id: str, now: list[BindingTable], order: list[str]) -> DataFrame:
+    """The documents after a change: those it concerns made anew from the binding tables as they are now, the others kept."""
+    rows = _rows(form_id, now, order).join(touched, ["form_id", "binding"], "left_semi")
+    words = rows.select("form_id", "binding", F.explode(F.array_distinct(F.split("text", TOKENS))).alias("term")).where("term <> ''").distinct()
+    anew = words.groupBy("form_id", "binding").agg(F.array_sort(F.collect_list("term")).alias("doc"))
+    return docs.join(touched, ["form_id", "binding"], "left_anti").unionByName(anew)

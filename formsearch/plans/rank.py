@@ -13,13 +13,19 @@ from ..sources.tables import Tables
 from .invert import BindingTable, binding_table, branches, pcol
 
 
+def sampled(columns: list[str], fraction: float):
+    """Condition that holds for the same share of values on every run, engine and layout: by the first digits of their md5."""
+    text = F.concat_ws("|", *[F.col(c).cast("string") for c in columns])
+    return F.substring(F.md5(text), 1, 8) < f"{min(int(fraction * 2**32), 2**32 - 1):08x}"
+
+
 def form_size(tables_of_form: list[BindingTable], *, fraction: float | None = None) -> float:
     """Sum over queries of the mean rows a binding; of a repeatable sample of bindings if fraction is given."""
     total = 0.0
     for bt in tables_of_form:
         df = bt.df
         if fraction is not None and bt.params:
-            df = df.where(F.pmod(F.xxhash64(*bt.pcols()), F.lit(1_000_000)) < int(fraction * 1_000_000))
+            df = df.where(sampled(bt.pcols(), fraction))
         per = df.groupBy(*bt.pcols()).count() if bt.params else df.agg(F.count("*").alias("count"))
         total += per.agg(F.avg("count")).first()[0] or 0.0
     return total
@@ -42,7 +48,7 @@ def size_stats(forms: list[Form], tables: Tables, *, fraction: float | None = No
         for bt in sized(f, tables):
             df = bt.df
             if fraction is not None and bt.params:
-                df = df.where(F.pmod(F.xxhash64(*bt.pcols()), F.lit(1_000_000)) < int(fraction * 1_000_000))
+                df = df.where(sampled(bt.pcols(), fraction))
             per = df.groupBy(*bt.pcols()).count() if bt.params else df.agg(F.count("*").alias("count"))
             one = per.agg(F.coalesce(F.avg("count"), F.lit(0.0)).alias("avg_rows")).withColumn("form_id", F.lit(f.form_id))
             out = one if out is None else out.unionByName(one)
@@ -125,6 +131,6 @@ def authorize(answers: DataFrame, policy: DataFrame, user: str) -> DataFrame:
     for p in [c for c in answers.columns if c.startswith("p__")]:
         rules = mine.where(F.col("param") == p[3:]).select("form_id", F.col("allowed").alias("_ok"))
         free = out.join(rules.select("form_id").distinct(), "form_id", "left_anti")
-        bound = out.join(rules, (out["form_id"] == rules["form_id"]) & (out[p] == rules["_ok"]), "left_semi")
+        bound = out.join(rules.withColumnRenamed("form_id", "_form"), (F.col("form_id") == F.col("_form")) & (F.col(p) == F.col("_ok")), "left_semi")
         out = free.unionByName(bound)
     return out
