@@ -37,8 +37,10 @@ def salted_join(left: DataFrame, right: DataFrame, on: list[str], salts: int = 1
 
 
 def repeatable_sample(df: DataFrame, key: str, fraction: float) -> DataFrame:
-    """The same rows on every run and every layout."""
-    return df.where(F.pmod(F.xxhash64(F.col(key).cast("string")), F.lit(1_000_000)) < int(fraction * 1_000_000))
+    """The same rows on every run, engine and layout: by the first digits of the key's md5."""
+    from ..plans.rank import sampled
+
+    return df.where(sampled([key], fraction))
 
 
 def html_text(html) -> F.Column:
@@ -65,3 +67,26 @@ def stem(column) -> F.Column:
             yield w.str.replace(r"(?<=\w{3})(ations?|ings?|edly|ed|ly|es|s)$", "", regex=True)
 
     return run(column)
+
+
+def spread(column) -> F.Column:
+    """An aggregate of one's own, vectorised: the distance between the largest and the smallest value of a group. A group comes
+    to one task whole, so it is for small groups; built-in aggregates combine before they are shuffled."""
+
+    @F.pandas_udf("double")
+    def run(values: pd.Series) -> float:
+        return float(values.max() - values.min())
+
+    return run(column)
+
+
+def register_word_places(spark) -> None:
+    """word_places(text): a table function that gives place and word of each blank-separated word."""
+    from pyspark.sql.functions import udtf
+
+    @udtf(returnType="place int, word string")
+    class WordPlaces:
+        def eval(self, text: str):
+            yield from enumerate(text.split(" ") if text is not None else [])
+
+    spark.udtf.register("word_places", WordPlaces)

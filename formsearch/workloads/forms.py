@@ -107,9 +107,9 @@ def catalog() -> dict[str, Form]:
         _form("F18", customers_of().eq(segment="c_mktsegment", nation="n_name").select("c_name"), taught().eq(nation="n_name", brand="p_brand").select("s_name", "p_name"), bought().join(nation(), ("c_nationkey", "n_nationkey")).eq(nation="n_name", brand="p_brand").select("c_name", "p_name")),
         _form("F19", customers_of().eq(cust="c_custkey").select("c_name", "n_name", "c_mktsegment"), orders().eq(cust="o_custkey").select("o_orderkey", "o_orderpriority")),
         _form("F20", Join(customer(), orders().eq(priority="o_orderpriority"), (("c_custkey", "o_custkey"),), "semi").select("c_name", "c_mktsegment")),
-        _form("F21", Join(customers_of().eq(nation="n_name"), orders(), (("c_custkey", "o_custkey"),), "anti").select("c_name")),
+        _form("F21", Join(customers_of().eq(nation="n_name"), orders().where("o_orderpriority = '1-URGENT'"), (("c_custkey", "o_custkey"),), "anti").select("c_name")),
         _form("F22", Join(customer().eq(segment="c_mktsegment"), orders().eq(priority="o_orderpriority"), (("c_custkey", "o_custkey"),), "anti").select("c_name", "c_mktsegment")),
-        _form("F23", SetOp("except", part().eq(brand="p_brand").select("p_name", "p_type"), lines("l_shipdate").join(part(), ("l_partkey", "p_partkey")).eq(year=YEAR).select("p_name", "p_type"))),
+        _form("F23", SetOp("except", part().eq(brand="p_brand").select("p_partkey", "p_name"), lines("l_shipdate").join(part(), ("l_partkey", "p_partkey")).eq(year=YEAR).select("p_partkey", "p_name"))),
         _form("F24", Join(customers_of().eq(nation="n_name"), rel("orders", "o_orderkey", "o_custkey"), (("c_custkey", "o_custkey"),), "left").select("c_name", "o_orderkey")),
         _form("F24r", Join(rel("orders", "o_orderkey", "o_custkey"), customers_of().eq(nation="n_name"), (("o_custkey", "c_custkey"),), "right").select("c_name", "o_orderkey")),
         _form("F25", Chain(customer().eq(name="c_name").select("c_custkey"), orders().eq(link="o_custkey").select("o_orderkey", "o_orderpriority"), "link", "c_custkey")),
@@ -134,11 +134,17 @@ def catalog() -> dict[str, Form]:
         _form("F45", customer().join(orders(), ("c_custkey", "o_custkey")).join(lines("l_returnflag", "l_linestatus"), ("o_orderkey", "l_orderkey")).eq(cust="o_custkey", flag="l_returnflag").select("c_name", "l_linestatus", "o_orderkey"), title="lines by flag", text="returned goods"),
         _form("W01", WindowFn(orders().eq(cust="o_custkey").select("o_orderkey", "o_orderpriority"), "place", "row_number()", ("o_orderpriority",), "o_orderkey")),
         _form("W02", bought().eq(segment="c_mktsegment").group("p_brand", n="count(DISTINCT c_custkey)")),
-        _form("W03", Join(supplier(), rel("lineitem", "l_suppkey", "l_discount").where("l_discount > 0.09"), (("s_suppkey", "l_suppkey"),), "not_in").join(nation(), ("s_nationkey", "n_nationkey")).eq(nation="n_name").select("s_name")),
+        _form("W03", Join(supplier(), rel("lineitem", "l_suppkey", "l_discount", "l_quantity", "l_tax").where("l_discount > 0.09 AND l_quantity >= 50 AND l_tax > 0.07"), (("s_suppkey", "l_suppkey"),), "not_in").join(nation(), ("s_nationkey", "n_nationkey")).eq(nation="n_name").select("s_name")),
         _form("W04", bought().eq(brand="p_brand").select("c_mktsegment", distinct=True)),
         _form("W05", Opaque("SELECT p_name, count(*) AS n FROM part WHERE p_size <= :size GROUP BY p_name", ("p_name", "n"))),
         _form("W06", Join(customers_of(), orders().eq(priority="o_orderpriority"), (("c_custkey", "o_custkey"),), "semi").group("n_name", n="count(*)")),
         _form("W07", Join(nation(), customer().eq(segment="c_mktsegment"), (("n_nationkey", "c_nationkey"),), "left").select("n_name", "c_name")),
+        _form("W09", Join(customer().eq(segment="c_mktsegment"), orders(), (("c_custkey", "o_custkey"),), "semi").select("c_custkey", "c_name")),
+        _form("W10", Join(supplier(), lines().join(part(), ("l_partkey", "p_partkey")).eq(brand="p_brand", size="p_size").select("l_suppkey"), (("s_suppkey", "l_suppkey"),), "not_in").select("s_name")),
+        _form("W11", SetOp("except", part().eq(brand="p_brand").select("p_name"), part().eq(size="p_size").select("p_name"), all=True)),
+        _form("W12", Join(customers_of().eq(segment="c_mktsegment"), supplier().join(rel("nation", "n_nationkey", "n_name", alias="sn"), ("s_nationkey", "sn_n_nationkey")).eq(nation="sn_n_name"), (("c_nationkey", "s_nationkey"),), "full").select("c_custkey", "s_name")),
+        _form("W13", SetOp("union", customers_of().eq(nation="n_name").select(who="c_name", what="c_mktsegment"), part().eq(brand="p_brand").select(who="p_name", what="p_type"), all=True)),
+        _form("W14", Join(lines().join(part(), ("l_partkey", "p_partkey")), orders(), (("l_orderkey", "o_orderkey"),), "inner", "p_size < :size AND o_orderpriority = '1-URGENT'").select("o_orderkey", "p_name")),
         _form("W08", SetOp("union", customers_of().eq(nation="n_name").select(who="c_name"), part().eq(brand="p_brand").select(who="p_name"), all=True).group(n="count(*)").where("n > 0")),
     ]
     return {x.form_id: x for x in f}
@@ -155,6 +161,31 @@ def unsafe_forms() -> dict[str, Form]:
     }
 
 
+#: What safety must say of each parameter, worked out by hand: the test table of `classify`.
+EXPECTED = {
+    "EMPTY_GLOBAL_AGG": "F13.cust F15.brand F15.nation",
+    "ONE_BRANCH": "F17.brand F17.nation F18.brand F18.segment W13.brand W13.nation",
+    "NEGATED_SIDE": "F22.priority F23.year F41.discount W10.brand W10.size W11.size Q2.a",
+    "INEQUALITY": "F27.size W14.size",
+    "DISJUNCTION": "F28.nation F28.segment Q1.a Q1.b",
+    "NON_INVERTIBLE_FN": "F37.nation",
+    "OPAQUE": "W05.size",
+    "OUTER_SIDE": "W07.segment W12.nation W12.segment F42.nation Q3.a",
+    "WILDCARD_UNDER_AGG": "W08.brand W08.nation",
+}
+
+
+def expected_verdicts() -> list[tuple[str, str, bool, str]]:
+    """form_id, parameter, safe, reason: EXPECTED, and SAFE for all parameters that it doesn't name."""
+    named = {x: why for why, text in EXPECTED.items() for x in text.split()}
+    out = []
+    for f in [*catalog().values(), *unsafe_forms().values()]:
+        for p in f.params():
+            why = named.get(f"{f.form_id}.{p}", "SAFE")
+            out.append((f.form_id, p, why in ("SAFE", "EMPTY_GLOBAL_AGG", "ONE_BRANCH"), why))
+    return out
+
+
 def generated(n: int, seed: int = 3) -> list[Form]:
     """n forms: variants of single-query forms by choice of parameters and columns, all safe."""
     rng = random.Random(seed)

@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from ..operators import relational as X
 from ..sources import tables as S
+from ..sources.shared import fresh_path
 from ..sources.tables import Tables
 from ..streaming import views as V
 
@@ -18,19 +19,27 @@ def _op(name: str, run, sql: str | None = None) -> None:
 
 
 def _co(t: Tables, how: str, hint: str | None = None) -> DataFrame:
-    c, o = t["customer"].where("c_custkey % 3 <> 0"), t["orders"].where("o_orderkey % 5 = 0")
+    c, o = t["customer"], t["orders"]
     o = o.hint(hint) if hint else o
     return c.join(o, F.col("c_custkey") == F.col("o_custkey"), how).select("c_custkey", "o_orderkey")
 
 
-_CO = "SELECT c_custkey, o_orderkey FROM (SELECT * FROM customer WHERE c_custkey % 3 <> 0) c {} JOIN (SELECT * FROM orders WHERE o_orderkey % 5 = 0) o ON c_custkey = o_custkey"
+def _outer(t: Tables, how: str) -> DataFrame:
+    """Brands of small parts and types of large ones by size class: both sides have classes that the other lacks."""
+    a = t["part"].where("p_size <= 30").groupBy((F.col("p_size") % 37).alias("a")).agg(F.count("*").alias("n"))
+    b = t["part"].where("p_size >= 20").groupBy((F.col("p_size") % 41).alias("b")).agg(F.count("*").alias("m"))
+    return a.join(b, F.col("a") == F.col("b"), how).select(*[F.coalesce(F.col(x).cast("long"), F.lit(-1)).alias(x) for x in ("a", "n", "b", "m")])
+
+
+_CO = "SELECT c_custkey, o_orderkey FROM customer JOIN orders ON c_custkey = o_custkey"
+_OUTER = "SELECT coalesce(a, -1) AS a, coalesce(n, -1) AS n, coalesce(b, -1) AS b, coalesce(m, -1) AS m FROM (SELECT CAST(p_size % 37 AS BIGINT) AS a, count(*) AS n FROM part WHERE p_size <= 30 GROUP BY 1) x {} JOIN (SELECT CAST(p_size % 41 AS BIGINT) AS b, count(*) AS m FROM part WHERE p_size >= 20 GROUP BY 1) y ON a = b"
 for _h in ("broadcast", "merge", "shuffle_hash"):
-    _op(f"op_join_{_h}", lambda t, h=_h: _co(t, "inner", h), _CO.format(""))
+    _op(f"op_join_{_h}", lambda t, h=_h: _co(t, "inner", h), _CO)
 for _h in ("left", "right", "full"):
-    _op(f"op_join_{_h}", lambda t, h=_h: _co(t, h).select(F.coalesce("c_custkey", F.lit(-1)).alias("c_custkey"), F.coalesce("o_orderkey", F.lit(-1)).alias("o_orderkey")), f"SELECT coalesce(c_custkey, -1) AS c_custkey, coalesce(o_orderkey, -1) AS o_orderkey FROM ({_CO.format(_h.upper())}) x")
+    _op(f"op_join_{_h}", lambda t, h=_h: _outer(t, h), _OUTER.format(_h.upper()))
 _op("op_semi", lambda t: t["customer"].join(t["orders"].where("o_orderpriority = '1-URGENT'"), F.col("c_custkey") == F.col("o_custkey"), "left_semi").select("c_custkey"), "SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_orderpriority = '1-URGENT')")
 _op("op_anti", lambda t: t["orders"].join(t["lineitem"], F.col("o_orderkey") == F.col("l_orderkey"), "left_anti").select("o_orderkey"), "SELECT o_orderkey FROM orders WHERE NOT EXISTS (SELECT 1 FROM lineitem WHERE l_orderkey = o_orderkey)")
-_op("op_not_in", lambda t: t.sql("SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders WHERE o_orderkey % 4 = 1)"), "SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders WHERE o_orderkey % 4 = 1)")
+_op("op_not_in", lambda t: t.sql("SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders WHERE o_orderpriority = '5-LOW')"), "SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders WHERE o_orderpriority = '5-LOW')")
 _op("op_cross", lambda t: t["region"].select("r_name").crossJoin(F.broadcast(t["nation"].select("n_name"))), "SELECT r_name, n_name FROM region, nation")
 _op("op_theta", lambda t: t["supplier"].alias("a").join(F.broadcast(t["nation"].alias("b")), F.expr("s_nationkey < n_nationkey AND s_suppkey > n_nationkey * 2")).select("s_suppkey", "n_nationkey"), "SELECT s_suppkey, n_nationkey FROM supplier JOIN nation ON s_nationkey < n_nationkey AND s_suppkey > n_nationkey * 2")
 _op("op_salted_join", lambda t: X.salted_join(t["lineitem"].select("l_orderkey", "l_linenumber", F.col("l_partkey").alias("p_partkey")), t["part"].select("p_partkey", "p_brand"), ["p_partkey"]).groupBy("p_brand").count().withColumnRenamed("count", "n"), "SELECT p_brand, count(*) AS n FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY 1")
@@ -41,7 +50,7 @@ _op("op_agg_basic", lambda t: t["part"].groupBy("p_brand").agg(F.count("*").alia
 _op("op_agg_distinct", lambda t: t["orders"].groupBy("o_orderpriority").agg(F.count_distinct("o_custkey").alias("n"), F.bool_or(F.col("o_orderstatus") == "F").alias("any_f"), F.bit_or((F.col("o_orderkey") % 16)).alias("bits")), "SELECT o_orderpriority, count(DISTINCT o_custkey) AS n, bool_or(o_orderstatus = 'F') AS any_f, bit_or(o_orderkey % 16) AS bits FROM orders GROUP BY 1")
 _op("op_agg_lists", lambda t: t["nation"].groupBy("n_regionkey").agg(F.array_join(F.array_sort(F.collect_list("n_name")), "|").alias("names"), F.max_by("n_name", "n_nationkey").alias("last")), "SELECT n_regionkey, array_to_string(list_sort(list(n_name)), '|') AS names, max_by(n_name, n_nationkey) AS last FROM nation GROUP BY 1")
 _op("op_agg_filter", lambda t: t["orders"].groupBy("o_orderstatus").agg(F.expr("count(*) FILTER (WHERE o_orderpriority = '1-URGENT')").alias("n"), F.expr("percentile(o_orderkey, 0.5)").alias("mid")), "SELECT o_orderstatus, count(*) FILTER (WHERE o_orderpriority = '1-URGENT') AS n, quantile_cont(o_orderkey, 0.5) AS mid FROM orders GROUP BY 1")
-_op("op_agg_approx", lambda t: t["orders"].agg((F.abs(F.approx_count_distinct("o_custkey", 0.02) / F.count_distinct("o_custkey") - 1) < 0.1).alias("close")), "SELECT TRUE AS close")
+_op("op_agg_approx", lambda t: t["orders"].groupBy("o_orderpriority").agg(F.count_distinct("o_custkey").alias("n"), (F.abs(F.approx_count_distinct("o_custkey", 0.02) / F.count_distinct("o_custkey") - 1) < 0.1).alias("close")), "SELECT o_orderpriority, count(DISTINCT o_custkey) AS n, TRUE AS close FROM orders GROUP BY 1")
 _SETS = "SELECT coalesce(p_brand, '-') AS brand, coalesce(p_type, '-') AS type, count(*) AS n FROM part GROUP BY {}"
 _op("op_cube", lambda t: t["part"].cube("p_brand", "p_type").count().select(F.coalesce("p_brand", F.lit("-")).alias("brand"), F.coalesce("p_type", F.lit("-")).alias("type"), F.col("count").alias("n")), _SETS.format("CUBE (p_brand, p_type)"))
 _op("op_rollup", lambda t: t["part"].rollup("p_brand", "p_type").count().select(F.coalesce("p_brand", F.lit("-")).alias("brand"), F.coalesce("p_type", F.lit("-")).alias("type"), F.col("count").alias("n")), _SETS.format("ROLLUP (p_brand, p_type)"))
@@ -67,7 +76,7 @@ _op("op_windows", _windows, "SELECT o_orderkey, row_number() OVER w AS rn, coale
 _op("op_topk", lambda t: t["orders"].orderBy(F.desc("o_totalprice"), "o_orderkey").limit(20).select("o_orderkey"), "SELECT o_orderkey FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 20")
 for _k in ("union", "intersect", "except"):
     for _a in ("", " ALL"):
-        _q = f"SELECT s_nationkey AS k FROM supplier {_k.upper()}{_a} SELECT c_nationkey FROM customer"
+        _q = f"SELECT c_nationkey AS k FROM customer {_k.upper()}{_a} SELECT s_nationkey FROM supplier WHERE s_suppkey <= 12"
         _op(f"op_{_k}{'_all' if _a else ''}", lambda t, q=_q: t.sql(q), _q)
 _op("op_filters", lambda t: t["part"].where((F.col("p_size").between(5, 20)) & F.col("p_name").ilike("%RED%") & ~F.col("p_brand").isin("Brand#11") & F.col("p_type").isNotNull() & F.col("p_name").rlike("^[a-z]")).select("p_partkey"), "SELECT p_partkey FROM part WHERE p_size BETWEEN 5 AND 20 AND p_name ILIKE '%RED%' AND p_brand <> 'Brand#11' AND p_type IS NOT NULL AND regexp_matches(p_name, '^[a-z]')")
 _op("op_null_logic", lambda t: t["nation"].select("n_nationkey", F.nullif(F.col("n_regionkey"), F.lit(1)).isNull().alias("is_one"), F.nullif(F.col("n_regionkey"), F.lit(1)).eqNullSafe(F.lit(None)).alias("same"), F.when(F.col("n_regionkey") > 2, "hi").otherwise("lo").alias("side")), "SELECT n_nationkey, nullif(n_regionkey, 1) IS NULL AS is_one, nullif(n_regionkey, 1) IS NOT DISTINCT FROM NULL AS same, CASE WHEN n_regionkey > 2 THEN 'hi' ELSE 'lo' END AS side FROM nation")
@@ -79,18 +88,14 @@ _op("op_json", lambda t: t["events"].select("event_id", F.get_json_object("props
 _op("op_html_text", lambda t: t["pages"].select("page_id", F.length(X.html_text(F.col("html"))).alias("n")), r"""SELECT page_id, length(trim(regexp_replace(replace(replace(replace(replace(replace(regexp_replace(regexp_replace(regexp_replace(html, '(?is)<(script|style)[^>]*>.*?</(script|style)>', ' ', 'g'), '(?s)<!--.*?-->', ' ', 'g'), '(?s)<[^>]*>', ' ', 'g'), '&lt;', '<'), '&gt;', '>'), '&quot;', '"'), '&#39;', ''''), '&amp;', '&'), '\s+', ' ', 'g'))) AS n FROM pages""")
 _op("op_subquery", lambda t: t.sql("SELECT o_orderkey FROM orders o WHERE o_totalprice > (SELECT 1.5 * avg(o_totalprice) FROM orders i WHERE i.o_custkey = o.o_custkey)"), "SELECT o_orderkey FROM orders o WHERE o_totalprice > (SELECT 1.5 * avg(o_totalprice) FROM orders i WHERE i.o_custkey = o.o_custkey)")
 _op("op_cte", lambda t: t.sql("WITH c AS (SELECT c_nationkey AS k, count(*) AS n FROM customer GROUP BY 1) SELECT n_name, n FROM c JOIN nation ON k = n_nationkey"), "SELECT n_name, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY 1")
-_op("op_sample", lambda t: X.repeatable_sample(t["orders"], "o_orderkey", 0.2).select((F.count("*") > 0).alias("some")), "SELECT TRUE AS some")
+_op("op_sample", lambda t: X.repeatable_sample(t["orders"], "o_orderkey", 0.2).select("o_orderkey"), "SELECT o_orderkey FROM orders WHERE substr(md5(CAST(o_orderkey AS VARCHAR)), 1, 8) < '33333333'")
 _op("op_tokenizer_table", lambda t: X.words_table(t["part"], "p_partkey", "p_name").groupBy("term").agg(F.count("*").alias("n")), "SELECT term, count(*) AS n FROM (SELECT unnest(regexp_split_to_array(lower(p_name), '[^\\p{L}\\p{N}]+')) AS term FROM part) x WHERE term <> '' GROUP BY 1")
 _op("op_stemmer_udf", lambda t: t["part"].select("p_partkey", X.stem(F.col("p_name")).alias("stem")))
 _op("op_scan_parquet", lambda t: t["lineitem"].where("l_shipdate >= '1995-01-01'").select("l_orderkey", "l_quantity"), "SELECT l_orderkey, l_quantity FROM lineitem WHERE l_shipdate >= TIMESTAMP '1995-01-01'")
 
 
 def _scratch(t: Tables) -> str:
-    import tempfile
-    import uuid
-
-    base = t.spark.sparkContext.getConf().get("spark.checkpoint.dir", None) or tempfile.gettempdir()
-    return f"{base.rstrip('/')}/formsearch-{uuid.uuid4().hex[:10]}"
+    return fresh_path(t.spark, "scratch")
 
 
 def _round_trip(kind: str):
@@ -115,6 +120,19 @@ def _partitioned(t: Tables) -> DataFrame:
 
 _op("op_sink_partitioned", _partitioned, "SELECT c_custkey FROM customer WHERE c_mktsegment = 'BUILDING'")
 
+# -- functions of one's own ------------------------------------------------------------------------
+_op("op_udaf", lambda t: t["orders"].groupBy("o_custkey").agg(X.spread(F.col("o_totalprice")).alias("spread")).select("o_custkey", F.round("spread", 4).alias("spread")), "SELECT o_custkey, round(max(o_totalprice) - min(o_totalprice), 4) AS spread FROM orders GROUP BY 1")
+
+
+def _udtf(t: Tables) -> DataFrame:
+    X.register_word_places(t.spark)
+    t["part"].createOrReplaceTempView("part")
+    return t.spark.sql("SELECT p_partkey, w.place, w.word FROM part, LATERAL word_places(p_name) w")
+
+
+_op("op_udtf", _udtf, "SELECT p_partkey, CAST(i AS INTEGER) AS place, string_split(p_name, ' ')[i + 1] AS word FROM part, LATERAL (SELECT unnest(range(0, len(string_split(p_name, ' ')))) AS i) x")
+_op("op_null_safe_join", lambda t: t["nation"].select(F.nullif("n_regionkey", F.lit(0)).alias("a"), "n_name").join(t["region"].select(F.nullif("r_regionkey", F.lit(0)).alias("b"), "r_name"), F.col("a").eqNullSafe(F.col("b"))).select("n_name", "r_name"), "SELECT n_name, r_name FROM nation JOIN region ON nullif(n_regionkey, 0) IS NOT DISTINCT FROM nullif(r_regionkey, 0)")
+
 # -- streams --------------------------------------------------------------------------------------
 _op("stream_tumbling", lambda t: V.run_complete(V.tumbling(V.event_stream(t.spark, t.sf_dir))).select(F.date_format("start", "yyyy-MM-dd").alias("day"), "event_type", "n"), "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, event_type, count(*) AS n FROM events GROUP BY 1, 2")
 _op("stream_sliding", lambda t: V.run_complete(V.sliding(V.event_stream(t.spark, t.sf_dir))).select(F.date_format("start", "yyyy-MM-dd HH").alias("start"), "event_type", "n"), "SELECT strftime(time_bucket(INTERVAL 12 HOUR, ts, TIMESTAMP '1970-01-01') - INTERVAL 12 HOUR * back, '%Y-%m-%d %H') AS start, event_type, count(*) AS n FROM events, (VALUES (0), (1)) v(back) GROUP BY 1, 2")
@@ -122,3 +140,7 @@ _op("stream_session", lambda t: V.run_complete(V.sessions(V.event_stream(t.spark
 _op("stream_dedup", lambda t: V.run_once(V.deduplicated(V.event_stream(t.spark, t.sf_dir))).select("event_id"), "SELECT event_id FROM events")
 _op("stream_enrich", lambda t: V.run_once(V.enriched(V.event_stream(t.spark, t.sf_dir), t["customer"])).select("event_id", "c_name"), "SELECT event_id, c_name FROM events LEFT JOIN customer ON user_id = c_custkey")
 _op("stream_standing_query", lambda t: V.run_once(V.standing_query(V.event_stream(t.spark, t.sf_dir), ["error", "purchase"])).select("user_id"), "SELECT user_id FROM events GROUP BY 1 HAVING bool_or(event_type = 'error') AND bool_or(event_type = 'purchase')")
+_op("stream_stream_join", lambda t: V.run_once(V.purchases_after_clicks(V.event_stream(t.spark, t.sf_dir), "6 hours", "2 days")), "SELECT p.event_id, c.event_id AS click_id FROM events p JOIN events c ON p.user_id = c.user_id AND p.event_type = 'purchase' AND c.event_type = 'click' AND c.ts <= p.ts AND c.ts >= p.ts - INTERVAL 6 HOUR")
+_op("stream_late", lambda t: V.late_report(t.spark, t["events"]), f"""WITH e AS (SELECT *, CASE WHEN event_id % 50 = 0 THEN 1 ELSE 0 END AS late FROM events),
+d AS (SELECT max(ts) AS latest FROM e WHERE event_id % 50 > 1)
+SELECT date_trunc('day', ts) AS day, count(*) FILTER (WHERE late = 0 OR date_trunc('day', ts) + INTERVAL 1 DAY > latest - INTERVAL 2 HOUR) AS n FROM e, d GROUP BY 1 HAVING count(*) FILTER (WHERE late = 0 OR date_trunc('day', ts) + INTERVAL 1 DAY > latest - INTERVAL 2 HOUR) > 0""")
