@@ -177,7 +177,7 @@ def _open_links(members: DataFrame, labels: DataFrame, reps: DataFrame, sets: Da
 def near_duplicates(docs: DataFrame, *, k: int = 5, percent: int = 80, bins: int = 128, bands: int = 28) -> DataFrame:
     """doc_id, n_shingles, component_id, kept of each row of docs."""
     spark = docs.sparkSession
-    stage = Stage(spark, "neardup")
+    stage = Stage(spark, "neardup", docs)
     narrow = pick(docs, "doc_id", "text").select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     with arrow_batch(spark, 1_000):
         signed = stage.put(narrow.mapInPandas(_signatures(k, bins, bands), "doc_id long, n long, node binary, keys array<long>"), "signatures")
@@ -189,12 +189,15 @@ def near_duplicates(docs: DataFrame, *, k: int = 5, percent: int = 80, bins: int
         members = stage.put(entries.join(buckets.select("key", F.col("hub.rid").alias("hub"), F.col("hub.n").alias("hub_n")), "key"), "members")
         wanted = members.select(F.col("rid").alias("doc_id")).distinct()
         sets = stage.put(narrow.join(wanted, "doc_id", "left_semi").mapInPandas(_sets(k), "rid long, items array<long>"), "sets")
+        stage.settle()
         pairs = members.where((F.col("rid") != F.col("hub")) & (100 * F.least("n", "hub_n") >= percent * F.greatest("n", "hub_n")))
         links = stage.put(_verify(pairs.select(F.col("hub").alias("a"), F.col("rid").alias("b")).distinct(), sets, percent), "links")
         labels = components(links, stage)
+        stage.settle()
         more = stage.put(_open_links(members.select("key", "rid", "n"), labels, reps, sets, percent, stage), "more")
     if not more.isEmpty():
         labels = components(links.unionByName(more), stage)
+    stage.settle()
     stage.drop(members)  # the labels are written: nothing below reads these
     stage.drop(sets)
     by_node = reps.select("node", "rid").join(labels.withColumnRenamed("node", "rid"), "rid", "left").select("node", F.coalesce("component", "rid").alias("component_id"))
@@ -211,7 +214,7 @@ def one_of_each(docs: DataFrame, **how) -> DataFrame:
     Here the texts themselves are linked, each distinct text once, so that repeated rows, rows without doc_id and
     different texts under one doc_id take part like all others. Null and wordless texts stay, an empty table gives an empty
     table, and columns of docs may have any names."""
-    stage = Stage(docs.sparkSession, "one-of-each")
+    stage = Stage(docs.sparkSession, "one-of-each", docs)
     k, i = unused(docs, "text_key"), unused(docs, "own_id")
     text, doc_id = F.col("`text`").cast("string"), F.col("`doc_id`").cast("long")
     key = text_key(text)

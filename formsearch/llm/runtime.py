@@ -51,18 +51,30 @@ def shared_dir(spark: SparkSession) -> str:
     return set_to.rstrip("/")
 
 
+FILE_BYTES = 32 << 20
+
+
+def told_bytes(df: DataFrame) -> int:
+    """Bytes of a table as the planner knows them: those of its files, for what is read from files."""
+    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+
+
 class Stage:
     """Intermediate tables under the shared folder: each is written once and read again, which cuts
     lineage and survives lost executors. drop() removes one when nothing reads it any more."""
 
-    def __init__(self, spark: SparkSession, name: str):
+    def __init__(self, spark: SparkSession, name: str, of: DataFrame | None = None):
+        """of: the table that the intermediate ones come from. They then have files in proportion to its bytes (as its files
+        tell them), FILE_BYTES each, or one a core if that is more, however many partitions a shuffle has."""
         self.spark = spark
         self.root = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex[:12]}"
         self._n = 0
+        self.files = max(spark.sparkContext.defaultParallelism, told_bytes(of) // FILE_BYTES) if of is not None else None
 
     def put(self, df: DataFrame, name: str) -> DataFrame:
         self._n += 1
         path = f"{self.root}/{name}-{self._n}"
+        df = df.coalesce(min(self.files, 1_000_000)) if self.files else df
         df.write.option("compression", "zstd").parquet(path)
         out = self.spark.read.schema(df.schema).parquet(path)
         out._stage_path = path
@@ -78,6 +90,11 @@ class Stage:
         out._stage_path, out._stage_table = path, known
         return out
 
+    def settle(self) -> None:
+        """Let Spark delete the shuffle files of jobs that are over. It does so once the driver's collector has seen that
+        nothing refers to them, and that may be long after; the tables written so far don't need them."""
+        self.spark.sparkContext._jvm.System.gc()
+
     def drop(self, df: DataFrame) -> None:
         path, known = getattr(df, "_stage_path", None), getattr(df, "_stage_table", None)
         if known:

@@ -283,15 +283,17 @@ def _starts(texts: DataFrame, stage: Stage, *, width: int, batches: int) -> Data
         index.compact()
         hits = index.stage.put(index.repeated(), "repeated")
         index.scratch.append(hits)
+        stage.settle()
         starts = stage.put(repeated_windows(texts, hits, index), "starts")
         index.clear()
+        stage.settle()
     return starts
 
 
 def substring_dedup(docs: DataFrame, *, width: int = 35, batches: int = 2) -> DataFrame:
     """doc_id, n_words, n_removed, kept_sha256 of each row of docs."""
     spark = docs.sparkSession
-    stage = Stage(spark, "cut")
+    stage = Stage(spark, "cut", docs)
     narrow = pick(docs, "doc_id", "text").select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     texts = narrow.withColumn("key", text_key(F.col("text")))
     starts = _starts(texts.select("text", "key"), stage, width=width, batches=batches)
@@ -325,7 +327,7 @@ def without_repeats(docs: DataFrame, *, width: int = 50, batches: int = 2) -> Da
     where words go, those that stay are joined by one blank. Equal texts of a window or more lose all. Null texts stay
     null, and all other columns as they were, whatever their names; an empty table stays empty."""
     spark = docs.sparkSession
-    stage = Stage(spark, "cut")
+    stage = Stage(spark, "cut", docs)
     text = F.col("`text`").cast("string")
     starts = _starts(_keys(docs), stage, width=width, batches=batches)
     copies = _keys(docs).groupBy("key").agg(F.count("*").alias("copies")).where("copies > 1")

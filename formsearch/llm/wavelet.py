@@ -30,7 +30,7 @@ import zstandard
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .runtime import Stage, arrow_batch, pick
+from .runtime import Stage, arrow_batch, pick, told_bytes
 from .tokens import slices
 from .wordbook import encode_texts
 
@@ -206,9 +206,8 @@ RANGE_BYTES = 64 << 20
 
 def _ranges(docs: DataFrame) -> int:
     """Ranges in proportion to the table's bytes, so that a range stays of one size whatever the table's."""
-    told = int(str(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
     least = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    return max(least, min(told // RANGE_BYTES, 1_000_000))
+    return max(least, min(told_bytes(docs) // RANGE_BYTES, 1_000_000))
 
 
 def write_shards(docs: DataFrame, tokenizer_path: str, *, end_id: int = 1, shard_ids: int = 2_000_000, partitions: int | None = None) -> DataFrame:
