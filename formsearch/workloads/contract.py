@@ -11,7 +11,8 @@ from ..ir import Form
 from ..plans import keyword, merge, wildcard
 from ..plans.invert import BindingTable, binding_table, branches, invert_form, pcol
 from ..plans.store import Store
-from ..sources.shared import written
+from ..sources.catalogs import load_forms, save_forms
+from ..sources.shared import fresh_path, written
 from ..sources.sql_forms import query_from_sql, to_safe_form
 from ..sources.tables import Tables
 from . import forms as W
@@ -600,6 +601,27 @@ def _authorized(t: Tables) -> DataFrame:
 
 
 _add("search_authorized", _authorized, "SELECT 'F02' AS form_id, '{\"nation\":\"' || p__nation || '\",\"segment\":\"' || p__segment || '\"}' AS binding FROM (" + O.bindings(FORMS["F02"], ["building"]) + ") b WHERE p__nation IN ('NATION_1', 'NATION_2')")
+#: A form with a query that has no parameter: its words hold for every binding.
+_MIXED = Form("M01", (FORMS["F02"].queries[0], FORMS["F29"].queries[0]), domains=FORMS["F02"].domains)
+
+
+def _mixed(t: Tables) -> DataFrame:
+    found = Catalog(t, [_MIXED], store=Store.of(t)).search(["building", "asia"], limit_per_form=None, expand=True)
+    return found.select(*[F.col("params")[p].alias(f"p__{p}") for p in ("nation", "segment")])
+
+
+_add("kw_parameterless_query_of_a_form", _mixed, O.bindings(_MIXED, ["building", "asia"]))
+
+
+def _stored_catalog(t: Tables) -> DataFrame:
+    """A search over forms that were saved and loaded again."""
+    path = fresh_path(t.spark, "catalog")
+    save_forms(t.spark, [FORMS[i] for i in _FLAG], path)
+    found = Catalog(t, load_forms(t.spark.read.parquet(path)), store=Store.of(t)).search(["red", "anvil"], limit_per_form=None)
+    return found.select("form_id", F.to_json("params").alias("binding"), F.array_join("wild", ",").alias("wild"))
+
+
+_add("search_stored_catalog", _stored_catalog, _search_sql(_FLAG, ["red", "anvil"]))
 _TOP = list(FORMS)[:12]
 _add("search_top_answers", lambda t: _search(_TOP, ["red", "widget"])(t).groupBy("form_id").agg(F.count("*").alias("n")), " UNION ALL ".join(f"SELECT '{f}' AS form_id, least(10, count(*)) AS n FROM ({O.bindings(FORMS[f], ['red', 'widget'])}) b HAVING count(*) > 0" for f in _TOP))
 

@@ -14,7 +14,7 @@ from formsearch.plans.merge import query_major
 from formsearch.plans.postings import TermDirectory, live_words, term_directory
 from formsearch.plans.pushed import pushable
 from formsearch.plans.store import Store
-from formsearch.plans.wildcard import flat, join_bits, merged
+from formsearch.plans.wildcard import flat, join_bits, meet, merged
 from formsearch.search import Catalog, Report
 from formsearch.sources.tables import SCHEMAS, Tables
 from formsearch.streaming import views
@@ -220,3 +220,37 @@ def test_measures(spark, sf):
     t = Tables(spark, sf)
     times = by_keyword_count(Catalog(t, [W.catalog()["F09"]]), ["red", "widget"])
     assert set(times) == {1, 2}
+
+
+def test_forms_are_stored_and_loaded(spark, tmp_path):
+    from formsearch.sources.catalogs import load_forms, save_forms
+
+    forms = sorted(W.catalog().values(), key=lambda f: f.form_id)
+    save_forms(spark, forms, str(tmp_path / "forms"))
+    assert load_forms(spark.read.parquet(str(tmp_path / "forms"))) == forms
+
+
+def test_bindings_meet_as_on_the_driver(spark):
+    """The meet of two sets of bindings, against their intersection in plain Python."""
+    import random
+
+    rng, order = random.Random(4), ["a", "b", "c"]
+    schema = "p__a string, p__b string, p__c string"
+
+    def some():
+        shapes = {}
+        for mask in rng.sample(range(8), 3):
+            rows = {tuple(None if mask >> i & 1 else rng.choice("xyz") for i in range(3)) for _ in range(5)}
+            shapes[mask] = rows
+        return shapes
+
+    for _ in range(4):
+        left, right = some(), some()
+        want = set()
+        for ra in [r for rows in left.values() for r in rows]:
+            for rb in [r for rows in right.values() for r in rows]:
+                if all(x is None or y is None or x == y for x, y in zip(ra, rb)):
+                    want.add(tuple(y if x is None else x for x, y in zip(ra, rb)))
+        frames = [{m: spark.createDataFrame(sorted(rows, key=str), schema) for m, rows in s.items()} for s in (left, right)]
+        got = {tuple(r)[:3] for r in flat(meet(*frames, order)).collect()}
+        assert got == want
