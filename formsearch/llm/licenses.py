@@ -6,7 +6,8 @@ All of it is SQL functions; the licence table is a parameter, bounded by `limit_
 broadcast, and joined by shuffle beyond that.
 
 Null and empty texts match nothing (canonical digest null). Repeated rows stay; several licence names
-with one canonical text give the alphabetically first name, so a document has one row.
+with one canonical text give the alphabetically first name, so a document has one row. Other columns are ignored,
+whatever their names; an empty table gives an empty result, and without known licences all license_id are null.
 """
 
 from __future__ import annotations

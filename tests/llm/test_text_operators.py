@@ -160,6 +160,16 @@ def test_licenses(spark):
     assert {r.doc_id for r in got if r.canon_sha256 is None} == {4, 5} and len(got) == 6
 
 
+def test_licenses_of_odd_tables(spark):
+    mit = licenses.KNOWN["MIT"]
+    rows = [(1, mit, "x", "y"), (1, mit, "x", "y"), (2, mit + " " + "more words " * 200_000, None, None), (None, mit.lower(), "z", "z")]
+    odd = spark.createDataFrame(rows, "doc_id long, text string, canon_sha256 string, license_id string")
+    got = licenses.scan(odd, licenses.all_licenses(spark))
+    assert sorted(((r.doc_id, r.license_id) for r in got.collect()), key=str) == [(1, "MIT"), (1, "MIT"), (2, None), (None, "MIT")]
+    assert licenses.scan(odd.limit(0), licenses.all_licenses(spark)).isEmpty()
+    assert licenses.scan(odd, licenses.all_licenses(spark).limit(0)).where("license_id IS NOT NULL").isEmpty()
+
+
 def test_full_license_files(spark):
     files = {n: licenses.pkgutil.get_data("formsearch.llm", f"license_texts/{n}.txt").decode() for n in licenses.FILES}
     rows = [(i, n, files[n]) for i, n in enumerate(licenses.FILES)]
