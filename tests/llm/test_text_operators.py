@@ -505,3 +505,45 @@ def test_near_duplicates_in_blocks(spark, monkeypatch):
     want = _brute_near(rows, 3, 85)
     assert 3 < len({c for _, _, c in want}) < 60
     assert _rows(neardup.near_duplicates(df, k=3, percent=85).drop("kept")) == sorted(want, key=repr)
+
+
+def test_pipeline_against_brute_force(spark, sf):
+    """All stages but the first, whose classifier is taken as it is, by plain Python on the smallest table."""
+    import corpus_pipeline
+    import regex
+
+    path = _tokenizer_assets.path("byte_bpe_50k.json")
+    own, docs = Tokenizer.from_file(path), corpus_pipeline.table(spark, sf, "documents")
+    kept = [(r.doc_id, r.text) for r in corpus_pipeline.drop_toxic(spark, docs, sf).orderBy("doc_id").collect()]
+    assert 0 < len(kept) <= docs.count()
+    kept = [row for row, (i, _, c) in zip(kept, _brute_near(kept, 5, 80), strict=True) if i == c]
+    cut, seen = [], {}
+    for r, (_, t) in enumerate(kept):
+        w = (t or "").encode().split()
+        for i in range(len(w) - 49):
+            seen.setdefault(tuple(w[i : i + 50]), []).append((r, i))
+    gone = [set() for _ in kept]
+    for places in seen.values():
+        for r, i in places if len(places) > 1 else []:
+            gone[r].update(range(i, i + 50))
+    for (d, t), g in zip(kept, gone, strict=True):
+        cut.append((d, b" ".join(x for i, x in enumerate((t or "").encode().split()) if i not in g).decode() if g else t))
+
+    def shingles(text, k):
+        w = regex.findall(r"[\p{L}\p{N}]+", (text or "").lower())
+        return {tuple(w[i : i + k]) for i in range(len(w) - k + 1)}, len(w)
+
+    items = [r.text for r in corpus_pipeline.table(spark, sf, "benchmark").collect()]
+    want = []
+    for d, t in cut:
+        hit = False
+        for item in items:
+            k = min(5, shingles(item, 1)[1])
+            s = shingles(item, k)[0] if k else set()
+            hit = hit or bool(s) and 100 * len(s & shingles(t, k)[0]) >= 80 * len(s)
+        if not hit:
+            want.append((d, t, own.encode(t or "", add_special_tokens=False).ids))
+    got = corpus_pipeline.run(spark, sf)
+    assert set(docs.columns) <= set(got.columns) and len(want) > 50
+    assert _rows(got.select("doc_id", "text", "ids")) == sorted(want, key=repr)
+    assert got.where("text IS NOT NULL AND decoded <> text OR n_tokens <> size(ids)").isEmpty()
