@@ -10,6 +10,7 @@ A parameter that only some branches of a union use is *any value* in the others:
 
 from __future__ import annotations
 
+import uuid
 from dataclasses import dataclass, field, replace
 from functools import reduce
 
@@ -87,7 +88,7 @@ class Inverter:
         for c in later:  # what equality doesn't bind is bound by its domain, then filtered
             for p in params_in(c):
                 if p not in params:
-                    df = df.crossJoin(F.broadcast(self._small(self.domain(p))))
+                    df = df.crossJoin(F.broadcast(self._values(p)))
                     params.append(p)
                     source[pcol(p)] = "domain"
             df = df.where(F.expr(put_params(c, {p: pcol(p) for p in params_in(c)})))
@@ -104,11 +105,19 @@ class Inverter:
 
     LONGEST = 1_000
 
+    def _values(self, param: str) -> DataFrame:
+        """A parameter's domain, checked once for these tables."""
+        domain = self.domain(param)
+        if self.domains[param] not in self.tables.checked:
+            self._small(domain)
+            self.tables.checked.add(self.domains[param])
+        return domain
+
     def _times(self, t: BindingTable, params: list[str]) -> BindingTable:
         """Every row for every value of the domains of those parameters that it doesn't have."""
         for p in params:
             if p not in t.params:
-                t = BindingTable(t.df.crossJoin(F.broadcast(self._small(self.domain(p)))), [*t.params, p], t.attrs, t.source | {pcol(p): "domain"})
+                t = BindingTable(t.df.crossJoin(F.broadcast(self._values(p))), [*t.params, p], t.attrs, t.source | {pcol(p): "domain"})
         return t
 
     def _project(self, n: Project) -> BindingTable:
@@ -142,7 +151,7 @@ class Inverter:
         df, source = t.df, dict(t.source)
         if "wild_mask" in df.columns:
             for i, p in enumerate(sorted(t.params)):
-                c, dom = pcol(p), self._small(self.domain(p)).withColumnRenamed(pcol(p), "_any")
+                c, dom = pcol(p), self._values(p).withColumnRenamed(pcol(p), "_any")
                 bit = F.col("wild_mask").bitwiseAND(F.lit(1 << i)) != 0
                 df = df.where(~bit).unionByName(df.where(bit).drop(c).crossJoin(F.broadcast(dom)).withColumnRenamed("_any", c))
             df = df.drop("wild_mask")
@@ -289,10 +298,11 @@ class Inverter:
         params = n.own_params()
         if not params:
             return BindingTable(self.tables.sql(n.text), [], list(n.cols), dict.fromkeys(n.cols, "computed"))
+        own = uuid.uuid4().hex[:12]  # several searches may invert at once
         for p in params:
-            self._small(self.domain(p)).withColumnRenamed(pcol(p), f"v_{p}").createOrReplaceTempView(f"_dom_{p}")
+            self._values(p).withColumnRenamed(pcol(p), f"v_{p}").createOrReplaceTempView(f"_dom_{p}_{own}")
         inner = put_params(n.text, {p: f"v_{p}" for p in params})
-        text = f"SELECT {', '.join(f'v_{p} AS {pcol(p)}' for p in params)}, q.* FROM {' CROSS JOIN '.join(f'_dom_{p}' for p in params)}, LATERAL ({inner}) q"
+        text = f"SELECT {', '.join(f'v_{p} AS {pcol(p)}' for p in params)}, q.* FROM {' CROSS JOIN '.join(f'_dom_{p}_{own}' for p in params)}, LATERAL ({inner}) q"
         return BindingTable(self.tables.sql(text), params, list(n.cols), dict.fromkeys(n.cols, "computed") | {pcol(p): "domain" for p in params})
 
 

@@ -56,7 +56,7 @@ class Store:
 
     @staticmethod
     def of(tables: Tables) -> Store:
-        """The one store of this application for a data set that is read from its directory."""
+        """The one store of this application for a data set that is read from its directory, and taken as unchanged meanwhile."""
         at = (tables.spark.sparkContext.applicationId, tables.sf_dir)
         if at not in _OPEN:
             _OPEN[at] = Store(Tables(tables.spark, tables.sf_dir))

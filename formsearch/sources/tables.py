@@ -38,6 +38,7 @@ class Tables:
 
     def __init__(self, spark: SparkSession, sf_dir: str = "", given: dict[str, DataFrame] | None = None):
         self.spark, self.sf_dir, self._known = spark, sf_dir, dict(given or {})
+        self.checked: set[str] = set()  # domains known to be small
 
     def __getitem__(self, name: str) -> DataFrame:
         if name not in self._known:
