@@ -32,10 +32,12 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import ArrayType, IntegerType, StringType, StructField, StructType
 
 from .pretokens import Specials, byte_letters, vocabulary
-from .runtime import ENTRY, Memo, memo, pick
+from .runtime import ENTRY, Memo, memo, pick, serve
 from .tokens import slices
 
 MEMO_BYTES = 96 << 20
+#: For whole rows with ids and decoded texts, which need more memory besides.
+ROWS_MEMO_BYTES = 64 << 20
 
 
 class Gadgets:
@@ -217,6 +219,7 @@ def encode_digests(docs: DataFrame, tokenizer_path: str, *, key: str = "doc_id",
     narrow = pick(docs, key, text).select(F.col(key).cast("long").alias("doc_id"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("text"))
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        serve("tokens")
         for b in batches:
             n, ids, text = zip(*digests(list(b["text"]), tokenizer_path), strict=True) if len(b) else ((), (), ())
             yield pd.DataFrame({"doc_id": b["doc_id"], "n_tokens": n, "ids_sha256": ids, "decoded_sha256": text})
@@ -226,7 +229,7 @@ def encode_digests(docs: DataFrame, tokenizer_path: str, *, key: str = "doc_id",
 
 def encode_texts(texts: list[str], path: str) -> tuple[np.ndarray, np.ndarray]:
     """All ids of the texts, one after the other, and the places where each text's begin (with the end of the last)."""
-    machine, known = automaton(path), memo(f"id bytes:{path}", MEMO_BYTES)
+    machine, known = automaton(path), memo(f"id bytes:{path}", ROWS_MEMO_BYTES)
     parts = [machine.special.pre_tokens(t) for t in texts]
     _learned(set().union(*parts), known, machine, lambda w, ids: np.array(ids, dtype="<i4").tobytes())
     packed = [b"".join(map(known.__getitem__, words)) for words in parts]
@@ -250,6 +253,7 @@ def encode_decode(docs: DataFrame, tokenizer_path: str) -> DataFrame:
     place = kept.index("text")
 
     def both(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        serve("tokens")
         for b in batches:
             texts = [t or "" for t in b.column(place).cast(pa.string()).to_pylist()]
             for at, stop in slices(texts, 1_000_000):  # ids of few texts at a time

@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import textvec as V
-from .runtime import pick
+from .runtime import pick, serve
 
 
 _SEPARATORS = re.compile(r"[\W_]+")
@@ -142,6 +142,7 @@ def contaminated(docs: DataFrame, items: DataFrame, *, k: int = 5, percent: int
         sent = spark.sparkContext.broadcast(rows)  # at most block_shingles hashes, or one longer item
 
         def run(batches: Iterator[pd.DataFrame], sent=sent) -> Iterator[pd.DataFrame]:
+            serve("test items")
             block = _Items(sent.value, percent, load, sure)
             for b in batches:
                 found = [(d, *x) for d, t in zip(b["doc_id"], b["text"], strict=True) for x in block.contained(t)]
@@ -155,6 +156,7 @@ def contaminated(docs: DataFrame, items: DataFrame, *, k: int = 5, percent: int
 def _clean_udf(sent, percent: int, load: float, sure: int):
     @F.pandas_udf("boolean")
     def clean(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        serve("test items")
         block = _Items(sent.value, percent, load, sure)
         for texts in batches:
             yield pd.Series([not block.contained(t) for t in texts], dtype=bool)

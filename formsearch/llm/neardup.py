@@ -32,7 +32,7 @@ from pyspark.sql import functions as F
 
 from . import textvec as V
 from .components import components
-from .runtime import Stage, arrow_batch, pick, text_key, unused
+from .runtime import Stage, arrow_batch, pick, serve, text_key, unused
 
 _SEEDS: dict[int, np.ndarray] = {}
 
@@ -81,6 +81,7 @@ def _shingles(text: str | None, k: int) -> np.ndarray:
 
 def _signatures(k: int, bins: int, bands: int):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        serve("near duplicates")
         for b in batches:
             n, node, keys = [], [], []
             for text in b["text"]:
@@ -95,6 +96,7 @@ def _signatures(k: int, bins: int, bands: int):
 
 def _sets(k: int):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        serve("near duplicates")
         for b in batches:
             for at in range(0, len(b), 256):
                 part = b.iloc[at : at + 256]
@@ -145,6 +147,7 @@ def joining_links(bucket: int, rid: np.ndarray, component: np.ndarray, outside:
 
 def _blocks(percent: int):
     def run(key: tuple, b: pd.DataFrame) -> pd.DataFrame:
+        serve("near duplicates")
         items = [np.sort(np.asarray(x, dtype=np.int64)) for x in b["items"]]
         links = joining_links(key[0], b["rid"].to_numpy(), b["component"].to_numpy(), b["outside"].to_numpy(), b["home"].to_numpy(), np.stack(b["keys"]), items, percent)
         return pd.DataFrame(links, columns=["a", "b"], dtype=np.int64)

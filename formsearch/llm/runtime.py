@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import os
 import sys
 import tempfile
 import uuid
 from collections.abc import Iterable
-from contextlib import contextmanager
+from contextlib import contextmanager, suppress
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -128,6 +131,20 @@ def memo(name: str, limit_bytes: int | None = None) -> Memo:
     return kept
 
 
+def serve(operator: str) -> None:
+    """Called where a Python task of an operator begins. Workers outlive their tasks: one that has served another operator
+    forgets first what it remembers of that (words, automata, tokenizers), and gives the memory back to the system."""
+    before, sys._formsearch_serves = getattr(sys, "_formsearch_serves", None), operator
+    if before != operator and sys.__dict__.get("_formsearch_memo"):
+        for kept in sys._formsearch_memo.values():
+            kept.clear()
+        sys._formsearch_memo.clear()
+        gc.collect()
+        pa.default_memory_pool().release_unused()
+        with suppress(OSError, AttributeError):  # glibc only
+            ctypes.CDLL(None).malloc_trim(0)
+
+
 @contextmanager
 def arrow_batch(spark: SparkSession, rows: int):
     """Smaller Arrow batches while a plan with Python nodes is built (a runtime SQL setting)."""

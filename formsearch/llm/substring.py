@@ -36,7 +36,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import textvec as V
-from .runtime import Stage, arrow_batch, pick, text_key, unused
+from .runtime import Stage, arrow_batch, pick, serve, text_key, unused
 
 GRAM = 16
 
@@ -80,6 +80,7 @@ class FingerprintIndex:
         width = self.width
 
         def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+            serve("repeated passages")
             done: set[bytes] = set()
             for b in batches:
                 fps, places = [], []
@@ -149,6 +150,7 @@ def _occurrences(texts: DataFrame, width: int) -> DataFrame:
     """fp, key, at: places of anchors in the texts, one copy of a text a task."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        serve("repeated passages")
         done: set[bytes] = set()
         for b in batches:
             out = []
@@ -171,6 +173,7 @@ def _packed(texts: DataFrame, *, once: bool) -> DataFrame:
     """key, body: zstd of the text, so that a shuffle of texts stays small."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        serve("repeated passages")
         done: set[bytes] = set()
         press = zstandard.ZstdCompressor(level=3)
         for b in batches:
@@ -198,6 +201,7 @@ def _nominated(width: int):
     """Windows with a repeated fingerprint: one row a run of neighbouring windows, with their digests."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        serve("repeated passages")
         for b in batches:
             for at in range(0, len(b), 200):
                 out = []
@@ -300,11 +304,13 @@ def substring_dedup(docs: DataFrame, *, width: int = 35, batches: int = 2) -> Da
     empty = sha256(b"").hexdigest()
 
     def whole(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        serve("repeated passages")
         for b in parts:
             words = [_split(t.encode("utf-8", "surrogatepass")) for t in b["text"]]
             yield pd.DataFrame({"doc_id": b["doc_id"], "key": b["key"], "n_words": [len(w) for w in words], "whole": [sha256(b" ".join(w)).hexdigest() for w in words]})
 
     def cut(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        serve("repeated passages")
         for b in parts:
             got = [kept_words(_text_of(t), s, width) for t, s in zip(b["body"], b["starts"], strict=True)]
             yield pd.DataFrame({"key": b["key"], "n_kept": [len(w) for _, w in got], "cut": [sha256(b" ".join(w)).hexdigest() for _, w in got]})
@@ -337,6 +343,7 @@ def without_repeats(docs: DataFrame, *, width: int = 50, batches: int = 2) -> Da
 
     @F.pandas_udf("string")
     def trim(texts: pd.Series, cut: pd.Series, copied: pd.Series) -> pd.Series:
+        serve("repeated passages")
         out = []
         for t, s, c in zip(texts, cut, copied, strict=True):
             if t is None or (s is None and not c):

@@ -26,7 +26,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .runtime import ENTRY, Memo, Stage, memo, pick, unused
+from .runtime import ENTRY, Memo, Stage, memo, pick, serve, unused
 
 BITS = 20
 MEMO_BYTES = 48 << 20
@@ -150,6 +150,7 @@ def fit(docs: DataFrame, labels: DataFrame, *, keep, max_positive: int = 4_000,
     taken = F.broadcast(positive.select("doc_id", "h", F.lit(1).alias("pos")).unionByName(other.select("doc_id", "h", F.lit(0).alias("pos"))))
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        serve("toxicity")
         known = memo("toxic words", MEMO_BYTES)
         for b in batches:
             yield pd.DataFrame({"pos": b["pos"], "slots": [features(t, known).astype(np.int32).tobytes() for t in b["text"]]})
@@ -180,6 +181,7 @@ def scored(docs: DataFrame, model: Model, name: str = "score") -> DataFrame:
 
     @F.pandas_udf("double")
     def score(texts: pd.Series) -> pd.Series:
+        serve("toxicity")
         return pd.Series(score_texts(list(texts), Model(*sent.value)))
 
     return docs.select(*[F.col(f"`{c}`") for c in docs.columns], score(F.col("`text`").cast("string")).alias(name))
